@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from uncertain_rank.llm import prefix_bpe
+from uncertain_rank.llm import exact_dedup, ppm_language, prefix_bpe, reply_trees, source_mixing, url_markov, weighted_fingerprint
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -22,13 +22,40 @@ def tokenizer_model() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
+def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_markov.judge(_table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict", "evidence")
+
+
+def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return exact_dedup.group_copies(docs).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
+
+
+def op4_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return weighted_fingerprint.fingerprint_with_neighbours(_table(spark, sf_dir, "documents"))
+
+
+def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ppm_language.predict_languages(_table(spark, sf_dir, "documents"))
+
+
+def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return source_mixing.mix(_table(spark, sf_dir, "documents"))
+
+
 def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prefix_bpe.token_digests(_table(spark, sf_dir, "documents"), tokenizer_model())
 
 
+def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    given = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    planted = spark.createDataFrame(reply_trees.PLANTED, "conv_id long, turn long, role string, text string")
+    return reply_trees.conversation_digests(given.unionByName(planted))
+
+
 def queries() -> dict[str, Query]:
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_exact_dedup": exact_dedup.SQL, "op7_source_mixing": source_mixing.SQL, "op9_chat_format": reply_trees.SQL}
