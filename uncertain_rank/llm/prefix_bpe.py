@@ -142,6 +142,18 @@ class PrefixTokenizer:
         return sum([p[1] for p in parts]), ",".join([p[0] for p in parts]), "".join([p[2] for p in parts])[1:]
 
 
+_SHARED: dict[int, PrefixTokenizer] = {}
+
+
+def shared_tokenizer(vocabulary: tuple[list[str], list[float], list[str]]) -> PrefixTokenizer:
+    """One tokenizer for each vocabulary and process, so that a worker's memo outlives its tasks."""
+    key = hash(tuple(map(tuple, vocabulary)))
+    if key not in _SHARED:
+        _SHARED.clear()
+        _SHARED[key] = PrefixTokenizer(vocabulary)
+    return _SHARED[key]
+
+
 def _bytes_text(raw: bytearray) -> str:
     return bytes(raw).decode("utf-8", "replace")
 
@@ -152,7 +164,7 @@ def tokenize(docs: DataFrame, model_path: str, text: str = "text", ids: str = "t
     source = docs.drop(*[c for c in docs.columns if c.lower() in (ids.lower(), decoded.lower())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = PrefixTokenizer(vocabulary)
+        tokenizer = shared_tokenizer(vocabulary)
         for batch in batches:
             rows = [tokenizer.encode(t) for t in batch.column(batch.schema.get_field_index(text)).to_pylist()]
             yield pa.RecordBatch.from_arrays(
@@ -169,7 +181,7 @@ def token_digests(docs: DataFrame, model_path: str) -> DataFrame:
     vocabulary = load_vocabulary(model_path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = PrefixTokenizer(vocabulary)
+        tokenizer = shared_tokenizer(vocabulary)
         for batch in batches:
             counts, ids, texts = [], [], []
             for value in batch.column(1):
