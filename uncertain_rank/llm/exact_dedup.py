@@ -56,6 +56,18 @@ def group_copies(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sa
     )
 
 
+def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", salts: int = 16) -> DataFrame:
+    """The row of the largest doc_id of each group of equal texts, by the same three steps; ties fall to the largest other columns."""
+    others = [c for c in docs.columns if c not in (doc_id, text)]
+    rows = docs.select(
+        F.unhex(F.sha2(F.coalesce(F.col(text), F.lit("")), 256)).alias("__digest"), F.coalesce(F.col(text), F.lit("")).alias("__body"),
+        F.struct(F.col(doc_id), F.col(text).isNotNull().alias("__told"), *others).alias("__row"),
+    )
+    salted = rows.groupBy("__digest", F.pmod(F.xxhash64(F.col("__row")[doc_id]), F.lit(salts)).alias("__salt"), "__body").agg(F.max("__row").alias("__row"))
+    best = salted.groupBy("__digest", "__body").agg(F.max("__row").alias("__row"))
+    return best.select(*[F.when(F.col("__row.__told"), F.col("__body")).alias(c) if c == text else F.col("__row")[c].alias(c) for c in docs.columns])
+
+
 SQL = """
 SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,
        doc_id IS NOT DISTINCT FROM max(doc_id) OVER same AS kept, sha256(coalesce(text, '')) AS text_sha256

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from uncertain_rank.llm import exact_dedup, ppm_language, prefix_bpe, reply_trees, source_mixing, url_markov, weighted_fingerprint
+from uncertain_rank.llm import exact_dedup, lsh_forest, ppm_language, prefix_bpe, reply_trees, site_quality, source_mixing, url_markov, weighted_fingerprint
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -26,6 +26,12 @@ def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_markov.judge(_table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict", "evidence")
 
 
+def op2_site_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hosts are the documents' sources; paths are the languages within a source."""
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    return site_quality.judge(docs, labels.select("doc_id", "quality"), docs["source"], docs["lang"])
+
+
 def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
     return exact_dedup.group_copies(docs).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
@@ -53,6 +59,10 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reply_trees.conversation_digests(given.unionByName(planted))
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lsh_forest.join(_table(spark, sf_dir, "documents")).select("doc_id", "class_id", "n_links", "n_text_links", "text_id")
+
+
 def queries() -> dict[str, Query]:
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
