@@ -16,6 +16,7 @@ import hashlib
 import re
 from collections.abc import Iterator
 from functools import lru_cache
+from operator import add
 
 import ahocorasick
 import pyarrow as pa
@@ -37,11 +38,12 @@ def load_vocabulary(model_path: str) -> tuple[list[str], list[float], list[str]]
 class PrefixTokenizer:
     """Encodes and decodes under one vocabulary; keeps a bounded memo of segments."""
 
-    def __init__(self, vocabulary: tuple[list[str], list[float], list[str]], memo_size: int = 400_000):
+    def __init__(self, vocabulary: tuple[list[str], list[float], list[str]], memo_size: int = 800_000):
         self.pieces, self.scores, kinds = vocabulary
         self.ids = {p: i for i, p in enumerate(self.pieces) if kinds[i] == "piece"}
         self.byte_ids = {int(p[3:5], 16): i for i, p in enumerate(self.pieces) if kinds[i] == "byte"}
         self.byte_of = {i: b for b, i in self.byte_ids.items()}
+        self.sizes = [len(p) for p in self.pieces]
         self.unknown = kinds.index("control") if "control" in kinds else 0
         self.controls = {i for i, k in enumerate(kinds) if k == "control"}
         if any(SPACE in p.lstrip(SPACE) for p in self.ids):
@@ -76,14 +78,17 @@ class PrefixTokenizer:
         last: list[int] = [-1] * (len(text) + 1)
         stable = self.stable_pair
         for end, (token, size) in self.automaton.iter(text):
-            start = end + 1 - size
-            if last[end + 1] < 0 and (self.stable_alone(token) if start == 0 else last[start] >= 0 and stable(last[start], token)):
-                last[end + 1] = token
-        out, at = [], len(text)
+            end += 1
+            if last[end] < 0:
+                before = last[end - size]
+                if stable(before, token) if before >= 0 else end == size and self.stable_alone(token):
+                    last[end] = token
+        out, at, sizes = [], len(text), self.sizes
         while at:
             out.append(last[at])
-            at -= len(self.pieces[last[at]])
-        return out[::-1]
+            at -= sizes[last[at]]
+        out.reverse()
+        return out
 
     def segment_ids(self, segment: str) -> list[int]:
         out, run = [], []
@@ -120,26 +125,31 @@ class PrefixTokenizer:
         return text[1:] if ids and self.pieces[ids[0]].startswith(SPACE) else text
 
     def _remember(self, segment: str) -> tuple[str, int, str]:
-        joined = self.joined
-        at = [k for k in range(1, len(segment)) if segment[k - 1 : k + 1] not in joined]
-        if at and all(c in self.alphabet for c in segment):  # no piece spans these places: each part stands alone
-            get, miss = self.memo.get, self._remember
-            parts = [get(s) or miss(s) for s in map(segment.__getitem__, map(slice, [0, *at], [*at, None]))]
-            entry = (",".join([p[0] for p in parts]), sum([p[1] for p in parts]), "".join([p[2] for p in parts]))
+        """Ids, their number and what they decode to (spaces still marked), kept for short segments."""
+        if self.alphabet.issuperset(segment):
+            joined = self.joined
+            at = [k for k, pair in enumerate(map(add, segment, segment[1:]), 1) if pair not in joined]
+            if at:  # no piece spans these places: each part stands alone
+                get, miss = self.memo.get, self._remember
+                parts = [get(s) or miss(s) for s in map(segment.__getitem__, map(slice, [0, *at], [*at, None]))]
+                entry = (",".join([p[0] for p in parts]), sum([p[1] for p in parts]), "".join([p[2] for p in parts]))
+            else:
+                ids = self._known(segment)
+                entry = (",".join(map(str, ids)), len(ids), "".join(map(self.pieces.__getitem__, ids)))
         else:
             ids = self.segment_ids(segment)
             entry = (",".join(map(str, ids)), len(ids), self._decoded(ids))
         if len(segment) <= 64:
             if len(self.memo) >= self.memo_size:
                 self.memo.clear()
-            self.memo[segment] = entry
+            self.memo[segment] = entry if entry[2] != segment else (entry[0], entry[1], segment)
         return entry
 
     def summary(self, text: str | None) -> tuple[int, str, str]:
         """Number of ids, ids joined by commas, and the text that they decode to."""
         get, miss = self.memo.get, self._remember
         parts = [get(s) or miss(s) for s in self.segments(text)]
-        return sum([p[1] for p in parts]), ",".join([p[0] for p in parts]), "".join([p[2] for p in parts])[1:]
+        return sum([p[1] for p in parts]), ",".join([p[0] for p in parts]), "".join([p[2] for p in parts])[1:].replace(SPACE, " ")
 
 
 _SHARED: dict[int, PrefixTokenizer] = {}
