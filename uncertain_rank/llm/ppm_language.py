@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from uncertain_rank.llm.scale import small_or_plain
 from uncertain_rank.llm.textbytes import pieces, utf8
 
 UNKNOWN = "und"
@@ -130,13 +131,13 @@ def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: i
     Contexts of three bytes whose continuation came fewer than ``min_count``
     times are left to the escape.  What reaches the driver is bounded by the sample.
     """
-    order = Window.partitionBy("__lang").orderBy(F.xxhash64("__id"), "__id", "__text")
-    sample = (
-        labelled.select(F.col(doc_id).alias("__id"), F.col(text).alias("__text"), F.col(lang).cast("string").alias("__lang"))
-        .where(F.col("__lang").isNotNull() & F.col("__text").isNotNull())
-        .withColumn("__rank", F.row_number().over(order))
-        .where(F.col("__rank") <= sample_rows)
-    )
+    known = labelled.select(F.col(doc_id).alias("__id"), F.col(text).alias("__text"), F.col(lang).cast("string").alias("__lang")).where(F.col("__lang").isNotNull() & F.col("__text").isNotNull())
+    # A hash bound that leaves about twice the sample comes first, so that what meets in a language's task does not grow with the table.
+    sizes = small_or_plain(known.groupBy("__lang").agg(F.count(F.lit(1)).alias("__of")), 10_000)
+    part = F.pmod(F.xxhash64("__id"), F.lit(1_000_000_007)) / F.lit(1_000_000_007.0)
+    few = known.join(sizes, "__lang").where(part * F.col("__of") < 2 * sample_rows + 50).drop("__of")
+    order = Window.partitionBy("__lang").orderBy(F.pmod(F.xxhash64("__id"), F.lit(1_000_000_007)), "__id", "__text")
+    sample = few.withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= sample_rows)
 
     def tally(pdf: pd.DataFrame) -> pd.DataFrame:
         raw, offsets = utf8(pa.array(pdf["__text"], pa.string()))
