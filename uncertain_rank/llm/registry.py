@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from uncertain_rank.llm import exact_dedup, lsh_forest, ppm_language, prefix_bpe, reply_trees, site_quality, source_mixing, url_markov, weighted_fingerprint
+from uncertain_rank.llm import exact_dedup, lsh_forest, ppm_language, prefix_bpe, repeated_bytes, reply_trees, site_quality, source_mixing, url_markov, weighted_fingerprint
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -45,6 +45,10 @@ def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ppm_language.predict_languages(_table(spark, sf_dir, "documents"))
 
 
+def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeated_bytes.remove_repeats(_table(spark, sf_dir, "documents").select("doc_id", "text")).drop("kept_bytes")
+
+
 def op7_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return source_mixing.mix(_table(spark, sf_dir, "documents"))
 
