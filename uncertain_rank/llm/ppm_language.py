@@ -81,6 +81,8 @@ def count_contexts(raw: np.ndarray, offsets: np.ndarray) -> dict[int, tuple[np.n
 
 def build_trees(counts: pd.DataFrame) -> LanguageTrees:
     """``counts``: lang, order, code, n. All contexts of all languages share one row number."""
+    if not len(counts):
+        return LanguageTrees([], np.zeros(256, np.int64), [np.zeros(1, np.int32)] * 4, np.zeros((1, 0), np.float32))
     languages = sorted(counts["lang"].unique())
     seen = np.unique(counts.loc[counts["order"] == 0, "code"].to_numpy())
     symbol = np.zeros(256, np.int64)

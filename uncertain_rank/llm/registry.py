@@ -72,4 +72,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_exact_dedup": exact_dedup.SQL, "op7_source_mixing": source_mixing.SQL, "op9_chat_format": reply_trees.SQL}
+    return {"op1_url_filter": url_markov.sql(), "op3_exact_dedup": exact_dedup.SQL, "op7_source_mixing": source_mixing.SQL, "op9_chat_format": reply_trees.SQL}

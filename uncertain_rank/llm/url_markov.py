@@ -111,7 +111,7 @@ def judge(pages: DataFrame, url: str = "url", rules: tuple[Rule, ...] = RULES, o
     label = F.when(rule.isNull(), None).when(good, 1).otherwise(0)
     # Equal URLs get equal verdicts, so models, evidence and calibration run over different URLs with their numbers.
     urls = materialise(pages.groupBy(text.alias("text")).agg(F.count(F.lit(1)).alias("times"), F.first(label).alias("label")), "urls")
-    learns = F.coalesce(F.pmod(F.crc32(F.col("text").cast("binary")), F.lit(folds)) != 0, F.lit(True))
+    learns = F.pmod(F.conv(F.substring(F.md5(F.col("text").cast("binary")), 1, 6), 16, 10).cast("int"), F.lit(folds)) != 0
     runs = urls.select("text", "times", "label", learns.alias("learns"), F.explode(_runs(F.col("text"), order)).alias("run"))
     seen = [F.sum(F.when((F.col("label") == v) & F.col("learns"), F.col("times")).otherwise(0)).alias(a) for v, a in ((1, "good"), (0, "bad"))]
     counts = materialise(runs.groupBy("run").agg(*seen), "runs")
@@ -150,3 +150,41 @@ def calibrated_cut(held: DataFrame) -> float:
             below += tally[cell]["good"]
             above -= tally[cell]["bad"]
     return (at[0] + at[-1]) / 2 / GRID
+
+
+def sql(rules: tuple[Rule, ...] = RULES, order: int = 4, folds: int = 5) -> str:
+    """The same over the table pages: page_id, host, path, rule, verdict, evidence."""
+    ordered = sorted(rules, key=lambda r: (-len(r.text), r.text))
+    fits = " ".join(f"WHEN (host = '{r.host}' OR ends_with(host, '.{r.host}')) AND starts_with(path, '{r.path}') THEN '{r.text}'" for r in ordered)
+    allowed = ", ".join(f"'{r.text}'" for r in rules if r.allow)
+    pick = "".join(chr(c) for c in range(65, 91))
+    levels = [f"t{order} AS (SELECT run, sum(times) FILTER (WHERE label = 1 AND learns) AS g, sum(times) FILTER (WHERE label = 0 AND learns) AS b FROM runs GROUP BY run), "
+              f"n{order} AS (SELECT run, coalesce(g, 0) AS good, coalesce(b, 0) AS bad FROM t{order})"]
+    levels += [f"n{k} AS (SELECT substr(run, 2) AS run, sum(good) AS good, sum(bad) AS bad FROM n{k + 1} GROUP BY 1)" for k in range(order - 1, -1, -1)]
+    models = []
+    for k in range(order + 1):
+        totals = f"(SELECT substr(run, 1, {k}) AS context, sum(good) AS ga, sum(bad) AS ba, count(*) FILTER (WHERE good > 0) AS gk, count(*) FILTER (WHERE bad > 0) AS bk FROM n{k} GROUP BY 1)"
+        shorter = f"JOIN p{k - 1} s ON s.run = substr(n.run, 2)" if k else f"CROSS JOIN (SELECT 1.0::DOUBLE / {ALPHABET} AS gp, 1.0::DOUBLE / {ALPHABET} AS bp) s"
+        models.append(
+            f"p{k} AS (SELECT n.run, CASE WHEN ga > 0 THEN (good + gk * s.gp) / (ga + gk) ELSE s.gp END AS gp, CASE WHEN ba > 0 THEN (bad + bk * s.bp) / (ba + bk) ELSE s.bp END AS bp "
+            f"FROM n{k} n JOIN {totals} t ON t.context = substr(n.run, 1, {k}) {shorter})"
+        )
+    return f"""
+WITH h AS (SELECT page_id, coalesce(url, '') AS text, translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), '{pick}', '{pick.lower()}') AS host,
+             coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
+r AS (SELECT *, CASE {fits} END AS rule FROM h),
+urls AS (SELECT text, count(*) AS times, any_value(CASE WHEN rule IS NULL THEN NULL WHEN rule IN ({allowed}) THEN 1 ELSE 0 END) AS label,
+           ('0x' || substr(md5(text), 1, 6))::BIGINT % {folds} <> 0 AS learns FROM r GROUP BY text),
+runs AS (SELECT text, times, label, learns, substr(repeat(chr(2), {order}) || text, i, {order + 1}) AS run FROM urls, range(1, length(text) + 1) u(i)),
+{', '.join(levels)},
+{', '.join(models)},
+e AS (SELECT text, times, label, learns, round(avg(log2(gp) - log2(bp)), 6) AS evidence FROM runs JOIN p{order} USING (run) GROUP BY ALL),
+held AS (SELECT greatest(-{32 * GRID}, least({32 * GRID}, floor(evidence * {GRID}))) AS cell, times, label FROM e WHERE NOT learns AND label IS NOT NULL),
+tot AS (SELECT sum(times) FILTER (WHERE label = 1) AS goods, sum(times) FILTER (WHERE label = 0) AS bads FROM held),
+cells AS (SELECT c.cell, (coalesce(sum(times) FILTER (WHERE label = 1 AND h.cell < c.cell), 0) / any_value(goods) + coalesce(sum(times) FILTER (WHERE label = 0 AND h.cell >= c.cell), 0) / any_value(bads)) AS wrong
+          FROM (SELECT unnest(range((SELECT min(cell)::BIGINT FROM held), (SELECT max(cell)::BIGINT + 2 FROM held))) AS cell) c CROSS JOIN held h CROSS JOIN tot GROUP BY c.cell),
+best AS (SELECT (min(cell) + max(cell)) / 2.0::DOUBLE / {GRID} AS cut FROM cells WHERE wrong < (SELECT min(wrong) FROM cells) + 1e-12)
+SELECT page_id, host, path, rule, CASE WHEN rule IN ({allowed}) THEN 'allow' WHEN rule IS NOT NULL THEN 'block' WHEN coalesce(evidence, 0) >= (SELECT cut FROM best) THEN 'allow' ELSE 'block' END AS verdict,
+       coalesce(evidence, 0) AS evidence
+FROM r LEFT JOIN e USING (text)
+"""
