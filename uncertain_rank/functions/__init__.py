@@ -1 +1 @@
-
+"""Column expressions: hashing to numbers, vectors, count polynomials."""

@@ -1 +1 @@
-
+"""Where uncertain objects come from: generators, the shared tables, files."""
