@@ -15,7 +15,7 @@ def from_rungs(rungs: Column, fv_minus: Column, fv_plus: Column) -> tuple[Column
     return F.coalesce(F.try_element_at(above, F.lit(-1))["p"], F.lit(0.0)), F.coalesce(F.try_element_at(below, F.lit(1))["p"], F.lit(1.0))
 
 
-def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataFrame, mode: str = "ball", slices: DataFrame | None = None) -> DataFrame:
+def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataFrame, mode: str = "ball", slices: DataFrame | None = None, tie: str = "at_least") -> DataFrame:
     """``pairs`` with g_lo and g_hi (and per slice of the candidate's scores, if slices are given).
 
     ``prefs`` has preset_key and v; ``ladder`` the support objects of those presets.
@@ -33,6 +33,8 @@ def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataF
     told = joined.withColumn("fv_minus", minus).withColumn("fv_plus", plus)
     lo, hi = from_rungs(F.col("rungs"), F.col("fv_minus") - slack(F.col("fv_minus")), F.col("fv_plus") + slack(F.col("fv_plus")))
     sure, never = F.col("o_lo") >= F.col("c_hi"), F.col("o_hi") < F.col("c_lo")
+    if tie == "id":  # an equal score of a larger id is not above
+        sure = (F.col("o_lo") > F.col("c_hi")) | (sure & (F.col("other_id") < F.col("cand_id")))
     return told.select(
         "query_id", "cand_id", "other_id", "slice", "share", "fv_minus", "fv_plus",
         F.when(sure, 1.0).when(never, 0.0).otherwise(F.least(lo, hi)).alias("g_lo"), F.when(sure, 1.0).when(never, 0.0).otherwise(hi).alias("g_hi"),
