@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_rank.llm.components import connected
-from uncertain_rank.llm.scale import materialise
+from uncertain_rank.llm.scale import materialise, small_batches
 from uncertain_rank.llm.textbytes import distinct, mix64, pieces, shingles, utf8
 
 _U = np.uint64
@@ -97,7 +97,7 @@ def count_links(shingle_sets: list[np.ndarray], weights: np.ndarray, side: np.nd
 
 def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int = 40, recall: float = 0.99999, similarity: tuple[int, int] = (4, 5), width: int = 5, block: int = 512) -> DataFrame:
     """doc_id, class_id, n_links (documents), n_text_links (different texts), text_id (least doc_id of equal texts), text_md5 and class_md5 (of the class's first text): one row per document."""
-    spark = docs.sparkSession
+    small_batches(docs.sparkSession)
     depth = prefix_depth(trees, similarity[0] / similarity[1], recall)
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary"))).alias("digest"), F.col(text).alias("text"))
 
@@ -116,13 +116,13 @@ def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int
     )
     placed = texts.select("vertex", F.explode("nodes").alias("node"))
     hubs = placed.groupBy("node").agg(F.min("vertex").alias("hub"), F.max("vertex").alias("far")).where("hub < far").select("node", "hub")
-    ties = placed.join(hubs, "node").where("vertex <> hub").select(F.col("vertex").alias("a"), F.col("hub").alias("b"))
-    groups = materialise(connected(ties), "groups")
+    ties = placed.join(materialise(hubs, "hubs").hint("merge"), "node").where("vertex <> hub").select(F.col("vertex").alias("a"), F.col("hub").alias("b"))
+    groups = materialise(connected(ties), "groups", free=True)
     sizes = groups.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
-    wanted = materialise(groups.join(sizes, "component").join(texts.select("vertex", "digest", "text_id", "copies"), "vertex"), "wanted")
+    wanted = materialise(groups.join(materialise(sizes, "sizes").hint("merge"), "component").join(texts.select("vertex", "digest", "text_id", "copies").hint("merge"), "vertex"), "wanted")
 
     asked = wanted.select("vertex", "component", "size", "copies", F.col("text_id").alias("id"), F.col("digest").alias("body"))
-    bodies = rows.join(asked, (F.col("digest") == F.col("body")) & F.col("doc_id").eqNullSafe(F.col("id")))
+    bodies = rows.join(asked.hint("merge"), (F.col("digest") == F.col("body")) & F.col("doc_id").eqNullSafe(F.col("id")))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches, "text"):
@@ -168,7 +168,7 @@ def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int
         if done:
             yield told()
 
-    found = materialise(dealt.mapInArrow(compare, "vertex long, root long, docs long, texts long"), "links")
+    found = materialise(dealt.mapInArrow(compare, "vertex long, root long, docs long, texts long"), "links", free=True)
     links = found.groupBy("vertex").agg(F.sum("docs").alias("docs"), F.sum("texts").alias("texts"))
     classes = connected(found.where("vertex <> root").select(F.col("vertex").alias("a"), F.col("root").alias("b")))
     told = texts.select("vertex", "digest", "text_id", "copies").join(links, "vertex", "left").join(classes, "vertex", "left").withColumn("component", F.coalesce("component", "vertex"))
@@ -176,9 +176,9 @@ def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int
     first = F.min_by("digest", F.struct(F.col("text_id").isNull().alias("none"), "text_id", "digest"))
     least = told.groupBy("component").agg(F.min("text_id").alias("class_id"), F.lower(F.hex(first)).alias("class_md5"))
     whole = materialise(
-        told.join(least, "component").select("digest", "text_id", "class_id", "class_md5", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).cast("long").alias("n_text_links")), "classes"
+        told.join(materialise(least, "least").hint("merge"), "component").select("digest", "text_id", "class_id", "class_md5", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).cast("long").alias("n_text_links")), "classes"
     )
-    return sketched.select("doc_id", "digest").join(whole, "digest").select("doc_id", "class_id", "n_links", "n_text_links", "text_id", F.lower(F.hex("digest")).alias("text_md5"), "class_md5")
+    return sketched.select("doc_id", "digest").join(whole.hint("merge"), "digest").select("doc_id", "class_id", "n_links", "n_text_links", "text_id", F.lower(F.hex("digest")).alias("text_md5"), "class_md5")
 
 
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", **options) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -18,11 +19,36 @@ def shared_folder(spark: SparkSession) -> str:
     return folder
 
 
-def materialise(frame: DataFrame, label: str) -> DataFrame:
-    """Written once to the shared folder and read back: survives lost executors and cuts lineage."""
-    path = f"{shared_folder(frame.sparkSession).rstrip('/')}/{label}-{uuid.uuid4().hex}"
+def small_batches(spark: SparkSession, rows: int = 2000) -> None:
+    """Texts go to Python in batches of at most this many rows, so that a batch of long texts stays small."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, str(rows))
+
+
+def materialise(frame: DataFrame, label: str, free: bool = False) -> DataFrame:
+    """Written once to the shared folder and read back: survives lost executors and cuts lineage.
+
+    ``free`` asks for the removal of shuffle files that nothing refers to any more.
+    """
+    spark, schema = frame.sparkSession, frame.schema
+    path = f"{shared_folder(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
     frame.write.parquet(path)
-    return frame.sparkSession.read.schema(frame.schema).parquet(path)
+    if free:
+        del frame
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+    out = spark.read.schema(schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Deletes tables made by ``materialise`` that no later plan reads."""
+    for frame in frames:
+        jvm, spark = frame.sparkSession.sparkContext._jvm, frame.sparkSession
+        path = jvm.org.apache.hadoop.fs.Path(frame.scratch_path)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def small_or_plain(frame: DataFrame, most_rows: int) -> DataFrame:
