@@ -18,6 +18,8 @@ out.  Messages of one tree and id must not repeat: number them first.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -41,39 +43,40 @@ def chain_parents(rows: DataFrame, tree: str, order: str, text: str, role: str)
     return numbered.withColumn("parent", F.when(F.col("node") > 1, F.col("node") - 1))
 
 
-def rank_branches(nodes: DataFrame, max_steps: int = 40) -> tuple[DataFrame, list[DataFrame]]:
-    """Leaves with root, depth, score and branch_rank in their tree; and the doubling tables (node -> ancestor).
+def rank_branches(nodes: DataFrame) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """Leaves with root, depth, score and branch_rank in their tree; every rooted message's depth; and the doubling tables.
 
-    ``nodes``: tree, node, parent, score. Every table is written to the shared folder.
+    ``nodes``: tree, node, parent, score. Each doubling joins only the messages that
+    have not reached their root, so a few deep trees cost the others nothing.
+    A doubling table says which ancestor is 1, 2, 4, ... steps up (``up``).
     """
     base = materialise(nodes.select("tree", "node", "parent", F.coalesce(F.col("score").cast("double"), F.lit(0.0)).alias("score")), "nodes")
-    known = base.select("tree", F.col("node").alias("parent"), F.lit(True).alias("there"))
-    state = materialise(
-        base.join(known, ["tree", "parent"], "left").select("tree", "node", F.when(F.col("there"), F.col("parent")).alias("up"), "score", F.lit(1).cast("long").alias("depth"), F.when(~F.coalesce("there", F.lit(False)), F.col("node")).alias("root")), "lift"
-    )
-    lifts = [state]
-    for _ in range(max_steps):
-        if state.where(F.col("up").isNotNull()).isEmpty():
+    there = base.select("tree", F.col("node").alias("parent"), F.lit(True).alias("there"))
+    first = base.join(there, ["tree", "parent"], "left").select("tree", "node", F.when(F.col("there"), F.col("parent")).alias("up"), "score", F.lit(1).cast("long").alias("depth"), F.when(~F.coalesce("there", F.lit(False)), F.col("node")).alias("root"))
+    step = materialise(first, "lift")
+    lifts, done = [step.where("up is not null")], [step.where("up is null")]
+    for _ in range(base.count().bit_length() + 1):  # no path is longer than the table; what is left then is on a cycle
+        active = lifts[-1]
+        if active.isEmpty():
             break
-        above = state.select("tree", F.col("node").alias("up"), F.col("up").alias("up2"), F.col("score").alias("score2"), F.col("depth").alias("depth2"), F.col("root").alias("root2"))
-        far = F.col("up").isNotNull()
-        state = materialise(
-            state.join(above, ["tree", "up"], "left").select("tree", "node", F.col("up2").alias("up"), F.when(far, F.col("score") + F.col("score2")).otherwise(F.col("score")).alias("score"), F.when(far, F.col("depth") + F.col("depth2")).otherwise(F.col("depth")).alias("depth"), F.coalesce("root", "root2").alias("root")),
-            "lift",
-        )
-        lifts.append(state)
-    parents = lifts[0].where(F.col("up").isNotNull()).select("tree", F.col("up").alias("node")).distinct()
-    leaves = state.where(F.col("up").isNull() & F.col("root").isNotNull()).join(parents, ["tree", "node"], "left_anti")
+        known = reduce(DataFrame.unionByName, [*done, active])
+        above = known.select("tree", F.col("node").alias("up"), F.col("up").alias("up2"), F.col("score").alias("score2"), F.col("depth").alias("depth2"), F.col("root").alias("root2"))
+        farther = active.join(above, ["tree", "up"]).select("tree", "node", F.col("up2").alias("up"), (F.col("score") + F.col("score2")).alias("score"), (F.col("depth") + F.col("depth2")).alias("depth"), F.coalesce("root", "root2").alias("root"))
+        step = materialise(farther, "lift")
+        lifts.append(step.where("up is not null"))
+        done.append(step.where("up is null"))
+    rooted = reduce(DataFrame.unionByName, done)
+    parents = lifts[0].select("tree", F.col("up").alias("node")).distinct()
     best = Window.partitionBy("tree", "root").orderBy(F.col("score").desc(), F.col("depth").desc(), F.col("node"))
-    return leaves.withColumn("branch_rank", F.row_number().over(best)).select("tree", "root", F.col("node").alias("leaf"), "depth", "score", "branch_rank"), lifts
+    leaves = rooted.join(parents, ["tree", "node"], "left_anti").withColumn("branch_rank", F.row_number().over(best))
+    return leaves.select("tree", "root", F.col("node").alias("leaf"), "depth", "score", "branch_rank"), rooted.select("tree", "node", "depth"), lifts
 
 
 def branch_members(leaves: DataFrame, lifts: list[DataFrame]) -> DataFrame:
     """tree, leaf, node: all messages of each given branch, by doubling the stretch above the leaf that is marked."""
     marked = leaves.select("tree", "leaf", F.col("leaf").alias("node"))
     for lift in lifts:
-        up = lift.where(F.col("up").isNotNull()).select("tree", "node", "up")
-        marked = materialise(marked.unionByName(marked.join(up, ["tree", "node"]).select("tree", "leaf", F.col("up").alias("node"))), "marked")
+        marked = materialise(marked.unionByName(marked.join(lift.select("tree", "node", "up"), ["tree", "node"]).select("tree", "leaf", F.col("up").alias("node"))), "marked")
     return marked
 
 
@@ -109,10 +112,10 @@ def read_back(formatted: DataFrame) -> DataFrame:
 
 def format_conversations(messages: DataFrame, branches: int = 1, trained_role: str = "assistant") -> DataFrame:
     """``messages``: tree, node, parent, role, text, score. The best ``branches`` paths of every tree, formatted."""
-    leaves, lifts = rank_branches(messages)
+    leaves, depths, lifts = rank_branches(messages)
     chosen = materialise(leaves.where(F.col("branch_rank") <= branches), "branches")
     members = branch_members(chosen, lifts)
-    return format_branches(messages, members, lifts[-1].select("tree", "node", "depth"), trained_role).join(chosen, ["tree", "leaf"])
+    return format_branches(messages, members, depths, trained_role).join(chosen, ["tree", "leaf"])
 
 
 def conversation_digests(conversations: DataFrame) -> DataFrame:
