@@ -48,7 +48,7 @@ def main() -> None:
     timed("floor_batch", lambda: spatial.floor(run.intervals(), run.prefs).collect(), 3)
     timed("spatial_batch", lambda: run.prune()[1].count(), 3)
     # retrieval (pruning and bounding) per query of a batch: the published measure
-    settings = {"default": default, "r05": replace(default, rmax=0.05), "k20": replace(default, k=20), "d5": replace(default, d=5), "n100k": replace(default, n=100_000), "l40": replace(default, resolution=40), "n20": replace(default, rungs=20), "skew_weights": replace(default, weights="skew")}
+    settings = {"default": default, "r05": replace(default, rmax=0.05), "k20": replace(default, k=20), "d5": replace(default, d=5), "n100k": replace(default, n=100_000), "skew_weights": replace(default, weights="skew")}
     for label, s in settings.items():
         for name in ("lUrUpU", "lSrUpU"):
             measured: dict[str, float] = {}

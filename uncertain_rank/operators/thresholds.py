@@ -18,13 +18,17 @@ def centred(n: int) -> list[float]:
     return [(2 * i + 1) / (2 * n) for i in range(n)]
 
 
-def build(samples: DataFrame, presets: DataFrame, betas: list[float], d: int | None = None) -> DataFrame:
+def build(samples: DataFrame, presets: DataFrame, betas: list[float], d: int | None = None, wanted: DataFrame | None = None) -> DataFrame:
     """preset_key, object_id, rungs ARRAY<STRUCT<t, p>> with t falling and p rising.
 
     t is the largest score that the object reaches with probability at least beta,
     p the probability that it reaches t (which ties may make larger than beta).
+    ``wanted`` (preset_key, object_id) limits the ladder to what a workload needs;
+    without it every object gets every preset.
     """
-    scored = samples.join(F.broadcast(presets.select("preset_key", "v").distinct()), how="cross").select("preset_key", "object_id", "mass", F.round(dot(F.col("pos"), F.col("v"), d), 12).alias("t"))
+    functions = F.broadcast(presets.select("preset_key", "v").distinct())
+    paired = samples.join(functions, how="cross") if wanted is None else samples.join(wanted.select("preset_key", "object_id").distinct(), "object_id").join(functions, "preset_key")
+    scored = paired.select("preset_key", "object_id", "mass", F.round(dot(F.col("pos"), F.col("v"), d), 12).alias("t"))
     same = scored.groupBy("preset_key", "object_id", "t").agg(F.sum("mass").alias("mass"))
     order = Window.partitionBy("preset_key", "object_id").orderBy(F.col("t").desc()).rowsBetween(Window.unboundedPreceding, 0)
     reached = same.withColumn("p", F.least(F.sum("mass").over(order), F.lit(1.0)))

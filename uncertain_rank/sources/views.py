@@ -66,7 +66,8 @@ def _from_points(points: DataFrame, centers: DataFrame, shrink: float, d: int) -
     moved = points.join(means, "object_id").select("object_id", "sample_no", F.array(*[F.round(F.lit(shrink) * (F.col("x")[j] - F.col(f"m{j}")), 9) for j in range(d)]).alias("dev"), (1.0 / F.col("n")).alias("mass"))
     size = F.sqrt(sum(F.col("dev")[j] * F.col("dev")[j] for j in range(d)))
     spans = moved.groupBy("object_id").agg(F.ceil(F.max(size) * 1e9).alias("reach"))
-    regions = centers.join(spans, "object_id").select("object_id", "center", (F.col("reach") / 1e9).alias("radius"))
+    # One row per object out of many points, read by every phase: kept.
+    regions = centers.join(spans, "object_id").select("object_id", "center", (F.col("reach") / 1e9).alias("radius")).persist()
 
     def samples(wanted: DataFrame) -> DataFrame:
         return moved.join(wanted.select("object_id", "center"), "object_id").select("object_id", "sample_no", F.zip_with("center", "dev", lambda c, x: F.round(c + x, 9)).alias("pos"), "mass")
