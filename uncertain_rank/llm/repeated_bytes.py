@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_rank.llm.anchors import find_anchors
-from uncertain_rank.llm.scale import materialise
+from uncertain_rank.llm.scale import discard, materialise, small_batches
 from uncertain_rank.llm.suffix_sort import repeated_windows
 from uncertain_rank.llm.textbytes import pieces, utf8
 
@@ -37,8 +37,12 @@ def _ranges(flags: np.ndarray, window: int) -> tuple[list[int], list[int]]:
     return at[::2].tolist(), (at[1::2] + window - 1).tolist()
 
 
-def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: int = 2000) -> DataFrame:
-    """``docs``: id, check, text (not null). id, check, low, high: byte ranges to remove, which may overlap."""
+def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: int = 2000) -> tuple[DataFrame, list[DataFrame]]:
+    """``docs``: id, check, text (not null). id, check, low, high: byte ranges to remove, which may overlap.
+
+    Also the written tables that the result reads, to be discarded after it.
+    A stretch determines its anchor, so a stretch's digest alone names it.
+    """
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches, "text"):
@@ -47,8 +51,8 @@ def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: i
             yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(found.hash.view(np.int64))], names=["id", "check", "hash"])
 
     anchors = materialise(docs.mapInArrow(hashes, "id long, check long, hash long"), "anchors")
-    several = anchors.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash")
-    asked = anchors.join(several, "hash").groupBy("id", "check").agg(F.collect_set("hash").alias("hashes"))
+    several = materialise(anchors.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash"), "several", free=True)
+    asked = anchors.join(several.hint("merge"), "hash").groupBy("id", "check").agg(F.collect_set("hash").alias("hashes"))
 
     def stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches, "text"):
@@ -66,8 +70,11 @@ def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: i
             )
 
     given = docs.join(asked, ["id", "check"]).select("id", "check", "text", "hashes")
-    records = materialise(given.mapInArrow(stretches, "id long, check long, at long, hash long, ahead int, span binary, digest binary"), "stretches")
-    variants = materialise(records.groupBy("hash", "ahead", "span").agg(F.count(F.lit(1)).alias("n"), F.first("digest").alias("digest")), "variants")
+    found = materialise(given.mapInArrow(stretches, "id long, check long, at long, hash long, ahead int, span binary, digest binary"), "stretches", free=True)
+    discard(anchors, several)
+    variants = materialise(found.groupBy("hash", "ahead", "span").agg(F.count(F.lit(1)).alias("n"), F.first("digest").alias("digest")), "variants", free=True)
+    records = materialise(found.select("id", "check", "at", "digest"), "places")
+    discard(found)
     kinds = materialise(variants.groupBy("hash").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1"), "kinds")
 
     def sort_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -86,7 +93,7 @@ def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: i
             bucket = group[row] * (4 * window) + ahead[row] - place + window
             flags = repeated_windows(b"".join(r[2] for r in held), bases[row] + place, weight[row], bucket, window)
             parts = [_ranges(flags[e - c : e], window) for e, c in zip(ends.tolist(), counts.tolist(), strict=True)]
-            return pa.RecordBatch.from_arrays([pa.array([r[0] for r in held], pa.int64()), pa.array([r[4] for r in held], pa.binary()), pa.array([p[0] for p in parts], pa.list_(pa.int64())), pa.array([p[1] for p in parts], pa.list_(pa.int64()))], names=["hash", "digest", "lows", "highs"])
+            return pa.RecordBatch.from_arrays([pa.array([r[4] for r in held], pa.binary()), pa.array([p[0] for p in parts], pa.list_(pa.int64())), pa.array([p[1] for p in parts], pa.list_(pa.int64()))], names=["digest", "lows", "highs"])
 
         for batch in batches:
             for row in zip(*[c.to_pylist() for c in batch.columns], strict=True):
@@ -99,32 +106,36 @@ def repeated_ranges(docs: DataFrame, window: int = 200, gram: int = 64, crowd: i
             yield finish()
 
     cold = variants.join(kinds.where(F.col("kinds") <= crowd), "hash").select("hash", "ahead", "span", "n", "digest")
-    told = cold.repartition("hash").sortWithinPartitions("hash").mapInArrow(sort_groups, "hash long, digest binary, lows array<long>, highs array<long>").where(F.size("lows") > 0)
-    alone = variants.join(kinds, "hash", "left_anti").where("n > 1").select("hash", "digest", F.array(F.lit(0).cast("long")).alias("lows"), F.array(F.length("span").cast("long")).alias("highs"))
+    told = cold.repartition("hash").sortWithinPartitions("hash").mapInArrow(sort_groups, "digest binary, lows array<long>, highs array<long>").where(F.size("lows") > 0)
+    alone = variants.join(kinds, "hash", "left_anti").where("n > 1").select("digest", F.array(F.lit(0).cast("long")).alias("lows"), F.array(F.length("span").cast("long")).alias("highs"))
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for value, ahead, span, n, digest in zip(*[c.to_pylist() for c in batch.columns], strict=True):
                 size = len(span) - window + 1
                 names = [hashlib.md5(b"%d:%d:" % (value, ahead - j) + span[j : j + window]).digest() for j in range(size)]
-                yield pa.RecordBatch.from_arrays([pa.array(names, pa.binary()), pa.array([value] * size, pa.int64()), pa.array([digest] * size, pa.binary()), pa.array(range(size), pa.int64()), pa.array([n] * size, pa.int64())], names=["name", "hash", "digest", "place", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(names, pa.binary()), pa.array([digest] * size, pa.binary()), pa.array(range(size), pa.int64()), pa.array([n] * size, pa.int64())], names=["name", "digest", "place", "n"])
 
     hot = variants.join(kinds.where(F.col("kinds") > crowd), "hash").select("hash", "ahead", "span", "n", "digest")
-    dealt = hot.repartition("digest").mapInArrow(windows, "name binary, hash long, digest binary, place long, n long")
-    counted = dealt.groupBy("name").agg(F.sum("n").alias("total")).where("total > 1").select("name")
-    crowded = dealt.join(counted, "name").groupBy("hash", "digest").agg(F.array_sort(F.collect_list("place")).alias("lows")).select("hash", "digest", "lows", F.transform("lows", lambda p: p + window).alias("highs"))
+    dealt = hot.repartition("digest").mapInArrow(windows, "name binary, digest binary, place long, n long")
+    counted = materialise(dealt.groupBy("name").agg(F.sum("n").alias("total")).where("total > 1").select("name"), "windows")
+    crowded = dealt.join(counted.hint("merge"), "name").groupBy("digest").agg(F.array_sort(F.collect_list("place")).alias("lows")).select("digest", "lows", F.transform("lows", lambda p: p + window).alias("highs"))
 
     ranges = told.unionByName(alone).unionByName(crowded)
-    found = records.select("id", "check", "at", "hash", "digest").join(ranges, ["hash", "digest"])
-    return found.select("id", "check", F.explode(F.arrays_zip(F.transform("lows", lambda p: p + F.col("at")).alias("low"), F.transform("highs", lambda p: p + F.col("at")).alias("high"))).alias("r")).select("id", "check", "r.low", "r.high")
+    told = records.join(ranges, "digest")
+    spans = F.arrays_zip(F.transform("lows", lambda p: p + F.col("at")).alias("low"), F.transform("highs", lambda p: p + F.col("at")).alias("high"))
+    return told.select("id", "check", F.explode(spans).alias("r")).select("id", "check", "r.low", "r.high"), [variants, kinds, records, counted]
 
 
 def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = 200, gram: int = 64, crowd: int = 2000) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and kept_bytes (what is left), one row per document."""
+    small_batches(docs.sparkSession)
     body = F.coalesce(F.col(text), F.lit(""))
     rows = docs.select(F.coalesce(F.col(doc_id).cast("long"), F.lit(NO_ID)).alias("id"), F.xxhash64(body).alias("check"), body.alias("text"), F.col(doc_id).cast("long").alias("doc_id"))
-    ranges = repeated_ranges(rows.select("id", "check", "text"), window, gram, crowd)
-    per_doc = ranges.distinct().groupBy("id", "check").agg(F.collect_list(F.struct("low", "high")).alias("cuts"))
+    ranges, scratch = repeated_ranges(rows.select("id", "check", "text"), window, gram, crowd)
+    per_doc = materialise(ranges.distinct().groupBy("id", "check").agg(F.collect_list(F.struct("low", "high")).alias("cuts")), "cuts", free=True)
+    discard(*scratch)
+    per_doc = per_doc.hint("merge")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in pieces(batches, "text"):
