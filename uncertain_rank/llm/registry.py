@@ -38,7 +38,7 @@ def op3_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return weighted_fingerprint.fingerprint_with_neighbours(_table(spark, sf_dir, "documents"))
+    return weighted_fingerprint.fingerprint_with_neighbours(_table(spark, sf_dir, "documents"), samples=128)
 
 
 def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from uncertain_rank.llm.scale import small_batches
 from uncertain_rank.llm.textbytes import distinct, mix64, shingles, utf8
 
 _U = np.uint64
@@ -144,6 +145,7 @@ def fingerprint_with_neighbours(docs: DataFrame, samples: int = 64, ranges: int
     it, so that no window runs over the whole table.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     ranges = ranges or min(4096, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("id"), F.col("doc_id").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     cuts, tops, numbers = _cut_points(rows.select("id"), ranges)
