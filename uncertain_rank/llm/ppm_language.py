@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from uncertain_rank.llm.scale import small_or_plain
+from uncertain_rank.llm.scale import small_batches, small_or_plain
 from uncertain_rank.llm.textbytes import pieces, utf8
 
 UNKNOWN = "und"
@@ -171,6 +171,7 @@ def decide(trees: LanguageTrees, texts: pa.Array) -> tuple[list[str], np.ndarray
 def identify(docs: DataFrame, trees: LanguageTrees, text: str = "text", pred: str = "lang_pred", score: str = "score") -> DataFrame:
     """``docs`` with the predicted language and its score; columns of those names are replaced."""
     source = docs.drop(*[c for c in docs.columns if c.lower() in (pred.lower(), score.lower())])
+    small_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(trees)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
