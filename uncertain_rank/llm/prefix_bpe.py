@@ -40,7 +40,7 @@ def load_vocabulary(model_path: str) -> tuple[list[str], list[float], list[str]]
 class PrefixTokenizer:
     """Encodes and decodes under one vocabulary; keeps a bounded memo of segments."""
 
-    def __init__(self, vocabulary: tuple[list[str], list[float], list[str]], memo_size: int = 400_000):
+    def __init__(self, vocabulary: tuple[list[str], list[float], list[str]], memo_size: int = 500_000):
         self.pieces, self.scores, kinds = vocabulary
         self.ids = {p: i for i, p in enumerate(self.pieces) if kinds[i] == "piece"}
         self.byte_ids = {int(p[3:5], 16): i for i, p in enumerate(self.pieces) if kinds[i] == "byte"}
@@ -60,8 +60,9 @@ class PrefixTokenizer:
         self.cut = re.compile(rf"{SPACE}+[^{SPACE}]*" if "\n" in self.alphabet else rf"{SPACE}+[^{SPACE}\n]*|\n|[^{SPACE}\n]+")
         self.stable_alone = lru_cache(None)(lambda t: self._merge(self.pieces[t]) == [t])
         self.stable_pair = lru_cache(1 << 20)(lambda t, u: self._merge(self.pieces[t] + self.pieces[u]) == [t, u])
-        self.memo: dict[str, tuple[str, int, str]] = {}
+        self.memo: dict[str, str] = {}
         self.memo_size = memo_size
+        self.plain = True
 
     def _merge(self, text: str) -> list[int]:
         """The model's merge order, on the few characters of one or two pieces."""
@@ -126,32 +127,36 @@ class PrefixTokenizer:
         text = self._decoded(ids)
         return text[1:] if ids and self.pieces[ids[0]].startswith(SPACE) else text
 
-    def _remember(self, segment: str) -> tuple[str, int, str]:
-        """Ids, their number and what they decode to (spaces still marked), kept for short segments."""
+    def _remember(self, segment: str) -> str:
+        """The segment's ids, kept if it is short; notes if they do not decode to the segment itself."""
         if self.alphabet.issuperset(segment):
             joined = self.joined
             at = [k for k, pair in enumerate(map(add, segment, segment[1:]), 1) if pair not in joined]
             if at:  # no piece spans these places: each part stands alone
                 get, miss = self.memo.get, self._remember
-                parts = [get(s) or miss(s) for s in map(segment.__getitem__, map(slice, [0, *at], [*at, None]))]
-                entry = (",".join([p[0] for p in parts]), sum([p[1] for p in parts]), "".join([p[2] for p in parts]))
+                found = ",".join([get(s) or miss(s) for s in map(segment.__getitem__, map(slice, [0, *at], [*at, None]))])
             else:
                 ids = self._known(segment)
-                entry = (",".join(map(str, ids)), len(ids), "".join(map(self.pieces.__getitem__, ids)))
+                found = ",".join(map(str, ids))
+                self.plain &= "".join(map(self.pieces.__getitem__, ids)) == segment
         else:
             ids = self.segment_ids(segment)
-            entry = (",".join(map(str, ids)), len(ids), self._decoded(ids))
+            found = ",".join(map(str, ids))
+            self.plain &= self._decoded(ids) == segment.replace(SPACE, " ")
         if len(segment) <= 64:
             if len(self.memo) >= self.memo_size:
                 self.memo.clear()
-            self.memo[segment] = entry if entry[2] != segment else (entry[0], entry[1], segment)
-        return entry
+            self.memo[segment] = found
+        return found
 
     def summary(self, text: str | None) -> tuple[int, str, str]:
         """Number of ids, ids joined by commas, and the text that they decode to."""
         get, miss = self.memo.get, self._remember
-        parts = [get(s) or miss(s) for s in self.segments(text)]
-        return sum([p[1] for p in parts]), ",".join([p[0] for p in parts]), "".join([p[2] for p in parts])[1:].replace(SPACE, " ")
+        segments = self.segments(text)
+        ids = ",".join([get(s) or miss(s) for s in segments])
+        # As long as every segment seen decodes to itself, so does the whole.
+        decoded = "".join(segments)[1:].replace(SPACE, " ") if self.plain else self.decode(list(map(int, ids.split(","))) if ids else [])
+        return ids.count(",") + 1 if ids else 0, ids, decoded
 
 
 _SHARED: dict[int, PrefixTokenizer] = {}
