@@ -15,7 +15,7 @@ def from_rungs(rungs: Column, fv_minus: Column, fv_plus: Column) -> tuple[Column
     return F.coalesce(F.try_element_at(above, F.lit(-1))["p"], F.lit(0.0)), F.coalesce(F.try_element_at(below, F.lit(1))["p"], F.lit(1.0))
 
 
-def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataFrame, mode: str = "ball", slices: DataFrame | None = None, tie: str = "at_least") -> DataFrame:
+def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataFrame, mode: str = "ball", slices: DataFrame | None = None, tie: str = "at_least", d: int | None = None) -> DataFrame:
     """``pairs`` with g_lo and g_hi (and per slice of the candidate's scores, if slices are given).
 
     ``prefs`` has preset_key and v; ``ladder`` the support objects of those presets.
@@ -28,7 +28,7 @@ def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataF
     others = regions.select(F.col("object_id").alias("other_id"), "center", "radius")
     steps = ladder.select("preset_key", F.col("object_id").alias("other_id"), "rungs")
     joined = rows.join(F.broadcast(prefs.select("query_id", "weights", "v", "preset_key")), "query_id").join(others, "other_id").join(steps, ["preset_key", "other_id"])
-    minus, plus = window(F.col("center"), F.col("radius"), F.col("weights"), F.col("v"), F.col("c_lo"), F.col("c_hi"), mode)
+    minus, plus = window(F.col("center"), F.col("radius"), F.col("weights"), F.col("v"), F.col("c_lo"), F.col("c_hi"), mode, d)
     slack = lambda x: 1e-12 * (1 + F.abs(x))  # noqa: E731  a bound must not fall short by rounding
     told = joined.withColumn("fv_minus", minus).withColumn("fv_plus", plus)
     lo, hi = from_rungs(F.col("rungs"), F.col("fv_minus") - slack(F.col("fv_minus")), F.col("fv_plus") + slack(F.col("fv_plus")))

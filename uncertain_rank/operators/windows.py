@@ -34,20 +34,39 @@ def _box(center: Column, radius: Column, w: Column, v: Column, s: Column, upper:
     return s - _sum(F.transform(axes, lambda a: pick((a["w"] - a["v"]) * a["lo"], (a["w"] - a["v"]) * a["hi"])))
 
 
-def _ball(center: Column, radius: Column, w: Column, v: Column, s: Column, upper: bool) -> Column:
+def _box_axes(center: Column, radius: Column, w: Column, v: Column, s: Column, upper: bool, tight: bool, d: int) -> Column:
+    """The same bound with the axes written out, so that it compiles to plain arithmetic."""
+    ends = [(center[j] - radius, center[j] + radius) for j in range(d)]
+    if tight:
+        terms = [(F.least(w[j] * lo, w[j] * hi), F.greatest(w[j] * lo, w[j] * hi)) for j, (lo, hi) in enumerate(ends)]
+        least, most = (sum((t[i] for t in terms[1:]), terms[0][i]) for i in (0, 1))
+        narrow = []
+        for j, (lo, hi) in enumerate(ends):
+            one, two = (s - (most - terms[j][1])) / w[j], (s - (least - terms[j][0])) / w[j]
+            low = F.when(w[j] == 0, lo).otherwise(F.greatest(lo, F.least(one, two)))
+            narrow.append((low, F.greatest(low, F.when(w[j] == 0, hi).otherwise(F.least(hi, F.greatest(one, two))))))
+        ends = narrow
+    pick = F.least if upper else F.greatest
+    out = s
+    for j, (lo, hi) in enumerate(ends):
+        out = out - pick((w[j] - v[j]) * lo, (w[j] - v[j]) * hi)
+    return out
+
+
+def _ball(center: Column, radius: Column, w: Column, v: Column, s: Column, upper: bool, d: int | None = None) -> Column:
     """Exact: least v . x over the ball's part with w . x >= s; largest over that with w . x <= s."""
-    size, middle = norm(w), dot(v, center)
-    along = dot(v, w) / size
-    across = F.sqrt(F.greatest(dot(v, v) - along * along, F.lit(0.0)))
-    a = F.greatest(-radius, F.least(radius, (s - dot(w, center)) / size))
-    free = radius * along / F.greatest(norm(v), F.lit(1e-300))  # where the unbounded optimum lies along w
+    size, middle = norm(w, d), dot(v, center, d)
+    along = dot(v, w, d) / size
+    across = F.sqrt(F.greatest(dot(v, v, d) - along * along, F.lit(0.0)))
+    a = F.greatest(-radius, F.least(radius, (s - dot(w, center, d)) / size))
+    free = radius * along / F.greatest(norm(v, d), F.lit(1e-300))  # where the unbounded optimum lies along w
     rim = F.sqrt(F.greatest(radius * radius - a * a, F.lit(0.0))) * across
     if upper:
-        return F.when(free <= a, middle + radius * norm(v)).otherwise(middle + a * along + rim)
-    return F.when(-free >= a, middle - radius * norm(v)).otherwise(middle + a * along - rim)
+        return F.when(free <= a, middle + radius * norm(v, d)).otherwise(middle + a * along + rim)
+    return F.when(-free >= a, middle - radius * norm(v, d)).otherwise(middle + a * along - rim)
 
 
-def window(center: Column, radius: Column, w: Column, v: Column, s_low: Column, s_high: Column, mode: str = "ball") -> tuple[Column, Column]:
+def window(center: Column, radius: Column, w: Column, v: Column, s_low: Column, s_high: Column, mode: str = "ball", d: int | None = None) -> tuple[Column, Column]:
     """fv_minus (least preset score where the query's is at least ``s_low``) and fv_plus (largest where it is at most ``s_high``).
 
     ``box_tight`` falls back to ``box`` when a weight is negative: its bound is
@@ -55,14 +74,15 @@ def window(center: Column, radius: Column, w: Column, v: Column, s_low: Column,
     """
     if mode not in MODES:
         raise ValueError(f"mode must be one of {MODES}")
-    spread = radius * norm(w)
-    low = F.greatest(s_low, dot(w, center) - spread)
-    high = F.least(s_high, dot(w, center) + spread)
+    spread = radius * norm(w, d)
+    low = F.greatest(s_low, dot(w, center, d) - spread)
+    high = F.least(s_high, dot(w, center, d) + spread)
     if mode == "ball":
-        return _ball(center, radius, w, v, low, False), _ball(center, radius, w, v, high, True)
-    loose = _box(center, radius, w, v, low, False, False), _box(center, radius, w, v, high, True, False)
+        return _ball(center, radius, w, v, low, False, d), _ball(center, radius, w, v, high, True, d)
+    box = (lambda s, upper, tight: _box_axes(center, radius, w, v, s, upper, tight, d)) if d else (lambda s, upper, tight: _box(center, radius, w, v, s, upper, tight))
+    loose = box(low, False, False), box(high, True, False)
     if mode == "box":
         return loose
     signed = F.exists(w, lambda x: x < 0) | F.exists(v, lambda x: x < 0)
-    tight = _box(center, radius, w, v, low, False, True), _box(center, radius, w, v, high, True, True)
+    tight = box(low, False, True), box(high, True, True)
     return F.when(signed, loose[0]).otherwise(tight[0]), F.when(signed, loose[1]).otherwise(tight[1])

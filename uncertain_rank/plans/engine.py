@@ -74,7 +74,7 @@ class RankEngine:
             return Bounded(cands, support, pairs, None, None, trace)
         needed = support.select("query_id", "object_id").join(F.broadcast(self.prefs.select("query_id", "preset_key")), "query_id")
         ladder = thresholds.build(self.db.samples(support), self.prefs, thresholds.even(self.options.rungs), self.db.d, needed)
-        g = gbounds.bounds(pairs, self.db.regions, ladder, self.prefs, self.options.window, self._slices(cands), self.options.tie)
+        g = gbounds.bounds(pairs, self.db.regions, ladder, self.prefs, self.options.window, self._slices(cands), self.options.tie, self.db.d)
         bounds = rankprune.rank_bounds(cands, g, self.k, self.options.variant).join(F.broadcast(self.prefs.select("query_id", "k")), "query_id").where("m <= k").drop("k")
         bounds = bounds.persist()
         return Bounded(cands, support, pairs, bounds, rankprune.prune(bounds), trace)
