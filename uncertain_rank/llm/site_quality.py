@@ -24,18 +24,20 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_rank.llm.scale import materialise, small_or_plain
-from uncertain_rank.llm.textbytes import pieces, utf8, words
+from uncertain_rank.llm.scale import materialise, small_batches, small_or_plain
+from uncertain_rank.llm.textbytes import pieces, prefix_hash, span_hash, utf8, words
 
 _KINDS = np.zeros(256, np.uint8)
 for _k, _chars in enumerate((b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz", b"0123456789", b" \t\r\f\v", b"\n", b".,;:'\"()-", b"!?", b"#$%&*@^~=+", b"|<>{}[]\\/_`"), 1):
     _KINDS[list(_chars)] = _k
 _KINDS[128:] = 10
-N_FEATURES = 12
+N_FEATURES = 13
+PRIOR_BYTES = 60  # short texts say little: shares are of this many bytes more
+PRIOR_WORDS = 10
 
 
 def features(texts: pa.Array) -> np.ndarray:
-    """Shares of ten kinds of bytes, log of the length, and mean word length, for each text."""
+    """Shares of ten kinds of bytes, log of the length, mean word length, and share of words like the one before, for each text."""
     raw, offsets = utf8(texts)
     n, size = len(offsets) - 1, np.diff(offsets)
     text = np.repeat(np.arange(n), size)
@@ -43,9 +45,15 @@ def features(texts: pa.Array) -> np.ndarray:
     starts, stops, first = words(raw, offsets)
     lengths = np.diff(np.concatenate([[0], np.cumsum(stops - starts)])[first])
     out = np.zeros((n, N_FEATURES))
-    out[:, :10] = tally[:, 1:] / np.maximum(size, 1)[:, None]
+    own = span_hash(prefix_hash(raw), starts, stops)
+    again = np.zeros(len(own) + 2, np.int64)
+    again[2:-1] = own[1:] == own[:-1]
+    again[first[:-1] + 1] = 0  # a text's first word has none before it
+    again = np.diff(np.cumsum(again)[first])
+    out[:, :10] = tally[:, 1:] / (size + PRIOR_BYTES)[:, None]
     out[:, 10] = np.log1p(size)
     out[:, 11] = lengths / np.maximum(np.diff(first), 1)
+    out[:, 12] = again / (np.diff(first) + PRIOR_WORDS)
     return out
 
 
@@ -78,6 +86,7 @@ def judge(
     docs: DataFrame, labels: DataFrame, host: Column, path: Column, doc_id: str = "doc_id", text: str = "text", quality: str = "quality", sample_rows: int = 20_000, least: float = 0.5,
 ) -> DataFrame:
     """doc_id, host, path, doc_probability, host_share, path_share, probability and kept, one row per document."""
+    small_batches(docs.sparkSession)
     known = labels.where(F.col(quality).isNotNull() & F.col(doc_id).isNotNull()).groupBy(F.col(doc_id).alias("__id")).agg(F.avg(F.col(quality).cast("double")).alias("__y"))
     chosen = known.orderBy(F.xxhash64("__id"), "__id").limit(sample_rows)
     rows = docs.select(F.col(doc_id).alias("__id"), host.cast("string").alias("host"), path.cast("string").alias("path"), F.col(text).alias("text"))
