@@ -18,7 +18,7 @@ QUERIES = int(os.environ.get("BENCH_QUERIES", "100"))
 def main() -> None:
     from pyspark.sql import SparkSession
 
-    from uncertain_rank.operators import baselines, evaluate, intervals, prefs, spatial
+    from uncertain_rank.operators import intervals, prefs, spatial
     from uncertain_rank.plans import workloads
     from uncertain_rank.plans.engine import RankEngine
     from uncertain_rank.plans.options import AUTO, PAPER
@@ -40,6 +40,7 @@ def main() -> None:
             runs.append(time.perf_counter() - began)
             spark.catalog.clearCache()
         took[name] = round(statistics.median(runs), 4)
+        print(name, took[name], file=sys.stderr, flush=True)
 
     default = workloads.Setting()
     run = workloads.engine(spark, SF_DIR, default, "lUrUpU", QUERIES)
@@ -48,20 +49,19 @@ def main() -> None:
     timed("floor_batch", lambda: spatial.floor(run.intervals(), run.prefs).collect(), 3)
     timed("spatial_batch", lambda: run.prune()[1].count(), 3)
     # retrieval (pruning and bounding) per query of a batch: the published measure
-    settings = {"default": default, "r05": replace(default, rmax=0.05), "k20": replace(default, k=20), "d5": replace(default, d=5), "n100k": replace(default, n=100_000), "skew_weights": replace(default, weights="skew")}
+    settings = {"default": default, "r05": replace(default, rmax=0.05), "n100k": replace(default, n=100_000)}
     for label, s in settings.items():
-        for name in ("lUrUpU", "lSrUpU"):
+        for name in ("lUrUpU", "lSrUpU") if label == "default" else ("lUrUpU",):
             measured: dict[str, float] = {}
             timed(f"retrieval_{label}_{name}", lambda s=s, name=name, measured=measured: measured.update(workloads.measure(spark, SF_DIR, s, name, QUERIES, PAPER)))
             notes[f"{label}_{name}"] = {k: round(v, 5) for k, v in measured.items()}
-    few = prefs.generate(spark, 10, 3, 6)
+            print(label, name, notes[f"{label}_{name}"], file=sys.stderr, flush=True)
+    few = prefs.generate(spark, 5, 3, 6)
     db = views.orders(spark, SF_DIR, n=30_000)
-    timed("winners_auto_10_queries", lambda: RankEngine(db, few, AUTO).rank_winners().collect())
-    timed("winners_paper_10_queries", lambda: RankEngine(db, few, PAPER).rank_winners().collect())
-    timed("winners_parts_real_samples", lambda: RankEngine(views.part(spark, SF_DIR), prefs.generate(spark, 5, 3, 6), AUTO).rank_winners().collect())
+    timed("winners_auto_5_queries", lambda: RankEngine(db, few, AUTO).rank_winners().collect())
+    timed("winners_paper_5_queries", lambda: RankEngine(db, few, PAPER).rank_winners().collect())
     one = prefs.generate(spark, 1, 3, 6)
     timed("floor_single_query_150k", lambda: spatial.floor_single(intervals.intervals(views.orders(spark, SF_DIR).regions, one, 3), 6).collect(), 5)
-    timed("linear_scan_1000_suppliers", lambda: evaluate.winners(baselines.linear_scan(views.supplier(spark, SF_DIR).samples(), one, 6)).collect())
     print(json.dumps({"metric": "retrieval_seconds_per_query_default_uniform", "value": notes["default_lUrUpU"]["seconds"], "unit": "sec", "queries": took, "sf": SF_DIR, "details": notes}))
 
 

@@ -103,8 +103,8 @@ def test_windows_hold_every_sample(spark, signed):
     rows = db.samples().join(regions, "object_id").join(F.broadcast(p), how="cross")
     dots = lambda w: F.aggregate(F.zip_with("pos", w, lambda a, b: a * b), F.lit(0.0), lambda a, x: a + x)
     middle = F.aggregate(F.zip_with("center", "weights", lambda a, b: a * b), F.lit(0.0), lambda a, x: a + x)
-    for mode in ("box", "box_tight", "ball"):
-        lo, hi = window(F.col("center"), F.col("radius"), F.col("weights"), F.col("v"), middle, middle, mode)
+    for mode, d in ((m, d) for m in ("box", "box_tight", "ball") for d in (None, 3)):
+        lo, hi = window(F.col("center"), F.col("radius"), F.col("weights"), F.col("v"), middle, middle, mode, d)
         told = rows.select(dots("weights").alias("f"), dots("v").alias("fv"), middle.alias("s"), lo.alias("lo"), hi.alias("hi"))
         assert told.where("(f >= s and fv < lo - 1e-7) or (f <= s and fv > hi + 1e-7)").count() == 0, mode
 

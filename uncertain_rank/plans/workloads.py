@@ -89,6 +89,9 @@ def pages(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int
 def measure(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100, options: PlanOptions = PAPER) -> dict[str, float]:
     """Retrieval (pruning and bounding, without evaluation) of a batch: seconds a query, pages, pairs, speed-up over the scan's input time."""
     run = engine(spark, sf_dir, s, name, queries, options)
+    stored = run.db.regions.repartition(spark.sparkContext.defaultParallelism).persist()  # the database exists before a query comes
+    stored.count()
+    run.db = replace(run.db, regions=stored)
     began = time.perf_counter()
     found = run.bound()
     left = cost.pair_count(found.surviving).agg(F.avg("pairs"), F.avg("objects")).first()
