@@ -262,7 +262,7 @@ _cum = lambda a, n: f"coalesce(list_sum({a}[1:{n}]), 0.0::DOUBLE)"
 _add(
     "rank_bounds_tail", _rank_bounds("tail"),
     f"{_G}, pt AS (SELECT query_id, cand_id AS object_id, {o.fold('list([g_hi] ORDER BY other_id)', K)} AS many, {o.fold('list([g_lo] ORDER BY other_id)', K)} AS few FROM g GROUP BY ALL) "
-    f"SELECT query_id, object_id, m::INTEGER AS m, round(greatest(0.0::DOUBLE, {_cum('many', 'm')} - {_cum('few', 'm - 1')}), 6) AS pr_lo, round(least(1.0::DOUBLE, {_cum('few', 'm')} - {_cum('many', 'm - 1')}), 6) AS pr_hi FROM pt, range(1, {K + 1}) t(m)",
+    f"SELECT query_id, object_id, m::INTEGER AS m, round(greatest(0.0::DOUBLE, {_cum('many', 'm')} - {_cum('few', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_lo, round(least(1.0::DOUBLE, {_cum('few', 'm')} - {_cum('many', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_hi FROM pt, range(1, {K + 1}) t(m)",
 )
 _add("rank_bounds_best", _rank_bounds("best"))
 _PR = f"{_G}, {_flat('endpoint')}, kept AS (SELECT *, max(pr_lo) OVER (PARTITION BY query_id, m) AS best FROM rb), left_ AS (SELECT * FROM kept WHERE pr_hi >= best - 1e-12 AND pr_hi > 0)"
