@@ -386,24 +386,25 @@ _add("point_winners", point_winners, f"{_top} SELECT query_id, m, object_id, 1.0
 
 # --- experiments -----------------------------------------------------------------
 
-#: The given tables are smaller than the published sizes: sizes in proportion below scale factor 0.1.
-SMALL = workloads.Setting(n=8_000)
+#: The published experiments: default setting (N = 30,000, or all orders where there are fewer) and queries averaged over.
+PUBLISHED = workloads.Setting()
+COUNT = 100
 
 
 def _spatial_sweep(sweep: str, name: str):
-    return lambda spark, sf_dir: workloads.spatial_counts(spark, sf_dir, sweep, name, 5, SMALL)
+    return lambda spark, sf_dir: workloads.spatial_counts(spark, sf_dir, sweep, name, COUNT, PUBLISHED)
 
 
 def _refine_sweep(sweep: str, name: str):
-    return lambda spark, sf_dir: workloads.refine_counts(spark, sf_dir, sweep, name, 5, PAPER, SMALL)
+    return lambda spark, sf_dir: workloads.refine_counts(spark, sf_dir, sweep, name, COUNT, PAPER, PUBLISHED)
 
 
 def _sweep_sql(sweep: str, location: str) -> str | None:
     parts = []
     for value in workloads.SWEEPS[sweep][1]:
-        s = workloads.setting_of(sweep, value, SMALL)
+        s = workloads.setting_of(sweep, value, PUBLISHED)
         parts.append(
-            f"(WITH {o.orders(s.rmax, s.d, s.n, location)}, {o.prefs(5, s.k, s.d, 1, s.weights)}, {o.intervals(s.d)}, {o.FLOORS}, a AS (SELECT query_id, count(*) AS n FROM cands GROUP BY 1), b AS (SELECT query_id, count(*) AS n FROM sup GROUP BY 1) "
+            f"(WITH {o.orders(s.rmax, s.d, s.n, location)}, {o.prefs(COUNT, s.k, s.d, 1, s.weights)}, {o.intervals(s.d)}, {o.FLOORS}, a AS (SELECT query_id, count(*) AS n FROM cands GROUP BY 1), b AS (SELECT query_id, count(*) AS n FROM sup GROUP BY 1) "
             f"SELECT '{value}' AS setting, round(avg(a.n), 6) AS candidates, round(avg(b.n), 6) AS support FROM a JOIN b USING (query_id))"
         )
     return " UNION ALL ".join(parts)
@@ -420,7 +421,7 @@ def data_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The eight data sets at the default setting: pairs and objects left to refine."""
     out = None
     for name in workloads.DATA_SETS:
-        row = workloads.refine_counts(spark, sf_dir, "w2_k", name, 3, PAPER, SMALL, (6,)).withColumn("setting", F.lit(name))
+        row = workloads.refine_counts(spark, sf_dir, "w2_k", name, COUNT, PAPER, PUBLISHED, (6,)).withColumn("setting", F.lit(name))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -432,7 +433,7 @@ def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
         for variant in ("independent", "endpoint", "tail"):
             for slices in (1, 10):
                 options = replace(PAPER, window=mode, variant=variant, slices=slices)
-                row = workloads.refine_counts(spark, sf_dir, "w2_k", "lUrUpU", 3, options, replace(SMALL, n=3_000), (6,)).withColumn("setting", F.lit(f"{mode}/{variant}/{slices}"))
+                row = workloads.refine_counts(spark, sf_dir, "w2_k", "lUrUpU", COUNT, options, PUBLISHED, (6,)).withColumn("setting", F.lit(f"{mode}/{variant}/{slices}"))
                 out = row if out is None else out.unionByName(row)
     return out
 
