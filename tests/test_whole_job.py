@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from uncertain_rank.functions import rankdp
 from uncertain_rank.operators import prefs
 from uncertain_rank.plans import workloads
 from uncertain_rank.queries import methods
@@ -51,3 +52,13 @@ def test_every_sweep_is_registered_at_the_published_setting(spark, monkeypatch):
     for name in chain(names, ("w_data_sets", "w10_ablation")):
         methods.QUERIES[name](spark, "")
     assert {sweep for sweep, *_ in seen} == set(workloads.SWEEPS) and all(s[1:] == (100, workloads.Setting()) for s in seen)
+
+
+def test_fourier_counts_every_order_and_groups_of_any_size(spark, tmp_path):
+    """The last order has more line items than the 63 frequencies that were fixed once."""
+    rng = np.random.default_rng(8)
+    groups = {1: [0.0, 0.1, 0.0], 1_999: [0.05], 2_000: [0.02, 0.07], 70_000: (rng.integers(0, 3, 90) / 100).tolist()}
+    spark.createDataFrame([(key, g) for key, gs in groups.items() for g in gs], "l_orderkey long, l_discount double").write.parquet(str(tmp_path / "lineitem.parquet"))
+    got = {(r.l_orderkey, r.j): r.p for r in methods.QUERIES["count_poly_fourier"](spark, str(tmp_path)).collect()}
+    assert got.keys() == {(key, j) for key in groups for j in range(3)}
+    assert all(abs(got[key, j] - x) < 2e-6 for key, gs in groups.items() for j, x in enumerate(rankdp.poly_of(np.array(gs) * 10, 3)))

@@ -287,8 +287,9 @@ def count_poly(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def count_poly_fourier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = views.table(spark, sf_dir, "lineitem").where("l_orderkey < 2000").select("l_orderkey", (F.col("l_discount") * 10).alias("g"))
-    return rankdp.fourier(rows, ["l_orderkey"], "g", 3, 63).select("l_orderkey", F.posexplode("pr").alias("j", "p")).select("l_orderkey", "j", F.round(F.abs("p") + NUDGE, 6).alias("p"))
+    rows = views.table(spark, sf_dir, "lineitem").select("l_orderkey", (F.col("l_discount") * 10).alias("g"))
+    most = rows.groupBy("l_orderkey").count().agg(F.max("count")).first()[0] or 0
+    return rankdp.fourier(rows, ["l_orderkey"], "g", 3, 2 * (most // 2) + 3).select("l_orderkey", F.posexplode("pr").alias("j", "p")).select("l_orderkey", "j", F.round(F.abs("p") + NUDGE, 6).alias("p"))
 
 
 def count_poly_merged(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -363,7 +364,7 @@ def part_winners(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _ALL = f"WITH {o.SUPPLIERS}, {o.prefs(Q, K)}, {o.samples()}, {o.SCORES}, {o.above_all(K)}"
 _add("count_poly", count_poly, f"WITH p AS (SELECT l_orderkey, {o.fold('list([l_discount * 10] ORDER BY l_discount)', 3)} AS p FROM lineitem GROUP BY l_orderkey) SELECT l_orderkey, (j - 1)::INTEGER AS j, round(p[j], 6) AS p FROM p, range(1, 4) t(j)")
-_add("count_poly_fourier", count_poly_fourier, f"WITH p AS (SELECT l_orderkey, {o.fold('list([l_discount * 10] ORDER BY l_discount)', 3)} AS p FROM lineitem WHERE l_orderkey < 2000 GROUP BY l_orderkey) SELECT l_orderkey, (j - 1)::INTEGER AS j, round(abs(p[j]) + 1e-10, 6) AS p FROM p, range(1, 4) t(j)")
+_add("count_poly_fourier", count_poly_fourier, f"WITH p AS (SELECT l_orderkey, {o.fold('list([l_discount * 10] ORDER BY l_discount)', 3)} AS p FROM lineitem GROUP BY l_orderkey) SELECT l_orderkey, (j - 1)::INTEGER AS j, round(abs(p[j]) + 1e-10, 6) AS p FROM p, range(1, 4) t(j)")
 _add("count_poly_merged", count_poly_merged, f"WITH p AS (SELECT l_returnflag, {o.fold('list([l_discount / 10])', 3)} AS p FROM lineitem GROUP BY l_returnflag) SELECT l_returnflag, (j - 1)::INTEGER AS j, round(p[j], 6) AS p FROM p, range(1, 4) t(j)")
 _add("rank_probability", rank_probability, f"{_ALL} SELECT query_id, object_id, m, round(pr, 6) AS pr FROM probs")
 _ALL1 = f"WITH {o.SUPPLIERS}, {o.prefs(Q, 1)}, {o.samples()}, {o.SCORES}, {o.above_all(1)}"
