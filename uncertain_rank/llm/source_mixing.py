@@ -4,7 +4,9 @@ A source's rate is its target share of the corpus over its share now (in
 characters).  A document comes as often as a Poisson variable of that mean,
 found by inverting the distribution at a uniform number hashed from seed and
 doc_id: the same document has the same number of copies in every run, and no row
-looks at another.  Copies are dealt out by a hash of seed, doc_id and copy
+looks at another.  Rates have no upper limit: a mean above 500 is split evenly
+into parts of at most 500, one hashed number each, whose Poisson variables add up
+to one of the whole mean.  Copies are dealt out by a hash of seed, doc_id and copy
 number, and sorted by it, which shuffles the whole output.
 
 Null sources are one source.  Null and empty texts have no characters; a source
@@ -22,9 +24,10 @@ from pyspark.sql import functions as F
 from uncertain_rank.llm.scale import materialise, small_or_plain
 
 UNIFORM_DIGITS = 13  # hexadecimal digits of the hash that make the uniform number
+MOST_MEAN = 500.0  # of one draw: exp(-mean) stays far from the least double
 
 
-def uniform(seed: int, key: Column) -> Column:
+def uniform(seed: int | str, key: Column) -> Column:
     digits = F.substring(F.md5(F.concat_ws(":", F.lit(str(seed)), F.coalesce(key.cast("string"), F.lit("null"))).cast("binary")), 1, UNIFORM_DIGITS)
     return F.conv(digits, 16, 10).cast("long").cast("double") / F.lit(float(16**UNIFORM_DIGITS))
 
@@ -41,7 +44,7 @@ def poisson_steps(rate: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), last), start, step)["f"]
 
 
-def source_rates(docs: DataFrame, source: str, text: str, weights: Mapping[str | None, float] | None, temperature: float, most_rate: float) -> DataFrame:
+def source_rates(docs: DataFrame, source: str, text: str, weights: Mapping[str | None, float] | None, temperature: float) -> DataFrame:
     """One row for each source: rate. Without weights a source's target is its present share to the power ``temperature``."""
     sizes = docs.groupBy(F.col(source).alias("__source")).agg(F.sum(F.length(F.coalesce(F.col(text), F.lit("")))).alias("__chars"))
     if weights is None:
@@ -52,20 +55,24 @@ def source_rates(docs: DataFrame, source: str, text: str, weights: Mapping[str |
     whole = wanted.agg(F.sum("__chars").alias("c"), F.sum("__target").alias("t")).first()
     chars, targets = float(whole["c"] or 0), float(whole["t"] or 0)
     rate = F.when((F.col("__chars") > 0) & F.lit(targets > 0), F.lit(chars) * F.col("__target") / F.lit(targets or 1.0) / F.col("__chars")).otherwise(F.lit(1.0))
-    return wanted.select("__source", F.least(F.round(rate, 9), F.lit(most_rate)).alias("__rate"))
+    return wanted.select("__source", F.round(rate, 9).alias("__rate"))
 
 
 def mix(
     docs: DataFrame, source: str = "source", text: str = "text", doc_id: str = "doc_id", weights: Mapping[str | None, float] | None = None,
-    temperature: float = 0.7, seed: int = 7, most_rate: float = 500.0, shuffle: bool = True,
+    temperature: float = 0.7, seed: int = 7, shuffle: bool = True,
 ) -> DataFrame:
     """``docs`` with each row as often as its source's rate says, plus rate, n_copies, copy_no (from 1) and shuffle_key."""
     added = ("rate", "n_copies", "copy_no", "shuffle_key")
     own = docs.drop(*[c for c in docs.columns if c.lower() in added])
-    rates = small_or_plain(source_rates(docs, source, text, weights, temperature, most_rate).withColumn("__steps", poisson_steps(F.col("__rate"))), 20_000)
-    u = uniform(seed, F.col(doc_id))
+    parts = F.greatest(F.ceil(F.col("__rate") / MOST_MEAN), F.lit(1)).cast("int")
+    rates = source_rates(docs, source, text, weights, temperature).withColumn("__parts", parts)
+    rates = small_or_plain(rates.withColumn("__steps", poisson_steps(F.col("__rate") / F.col("__parts"))), 20_000)
+    draw = lambda u: F.size(F.filter("__steps", lambda f: f <= u))
+    named = F.coalesce(F.col(doc_id).cast("string"), F.lit("null"))
+    further = F.aggregate(F.sequence(F.lit(2), F.col("__parts")), F.lit(0), lambda n, i: n + draw(uniform(f"part{seed}", F.concat_ws(":", i.cast("string"), named))))
     joined = own.join(rates, own[source].eqNullSafe(rates["__source"]), "left")
-    counted = joined.withColumn("n_copies", F.size(F.filter("__steps", lambda f: f <= u))).withColumnRenamed("__rate", "rate").drop("__source", "__steps")
+    counted = joined.withColumn("n_copies", draw(uniform(seed, F.col(doc_id))) + F.when(F.col("__parts") > 1, further).otherwise(0)).withColumnRenamed("__rate", "rate").drop("__source", "__parts", "__steps")
     copies = counted.where("n_copies > 0").withColumn("copy_no", F.explode(F.sequence(F.lit(1), F.col("n_copies"))))
     key = F.md5(F.concat_ws(":", F.lit(f"order{seed}"), F.coalesce(F.col(doc_id).cast("string"), F.lit("null")), F.col("copy_no").cast("string")).cast("binary"))
     out = copies.withColumn("shuffle_key", key)
