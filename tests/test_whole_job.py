@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from uncertain_rank.functions import rankdp
 from uncertain_rank.operators import prefs
 from uncertain_rank.plans import workloads
-from uncertain_rank.queries import methods
+from uncertain_rank.queries import methods, relational
 from uncertain_rank.sources import views
 
 ORDERS = 9_500
@@ -62,3 +62,13 @@ def test_fourier_counts_every_order_and_groups_of_any_size(spark, tmp_path):
     got = {(r.l_orderkey, r.j): r.p for r in methods.QUERIES["count_poly_fourier"](spark, str(tmp_path)).collect()}
     assert got.keys() == {(key, j) for key in groups for j in range(3)}
     assert all(abs(got[key, j] - x) < 2e-6 for key, gs in groups.items() for j, x in enumerate(rankdp.poly_of(np.array(gs) * 10, 3)))
+
+
+def test_sampled_worlds_and_ball_samples_cover_all_suppliers(spark, small):
+    ids = {r.s_suppkey for r in views.table(spark, small, "supplier").collect()}
+    drawn = relational.QUERIES["op_udtf_samples"](spark, small).collect()
+    assert len(drawn) == 20 * len(ids) and {r.object_id for r in drawn} == ids
+    exact = {(r.query_id, r.object_id, r.m): r.pr for r in methods.QUERIES["rank_probability"](spark, small).collect()}
+    got = methods.QUERIES["monte_carlo"](spark, small).collect()
+    assert {r.query_id for r in got} == {1, 2, 3} and len({(r.query_id, r.m) for r in got}) == 12
+    assert all(round(r.pr * 2000, 3) == round(r.pr * 2000) for r in got) and all(abs(exact[r.query_id, r.object_id, r.m] - r.pr) < 0.05 for r in got)

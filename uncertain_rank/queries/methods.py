@@ -339,8 +339,8 @@ def quadrature_winners(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def monte_carlo(spark: SparkSession, sf_dir: str) -> DataFrame:
-    db = views.nation6(spark, sf_dir)
-    return _rounded(evaluate.monte_carlo(evaluate.packed_scores(db.samples(), prefs.generate(spark, 2, 2, 3)), 3, 400), "pr", "se")
+    db = views.supplier(spark, sf_dir)
+    return _rounded(evaluate.monte_carlo(evaluate.packed_scores(db.samples(), prefs.generate(spark, Q, 3, K), d=3), K), "pr", "se")
 
 
 def worlds_enum(spark: SparkSession, sf_dir: str) -> DataFrame:

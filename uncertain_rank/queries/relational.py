@@ -340,7 +340,7 @@ def op_udtf_bounds(spark, sf_dir):
 @_query()
 def op_udtf_samples(spark, sf_dir):
     udfs.register(spark)
-    return spark.sql("SELECT object_id, sample_no, pos FROM {r} r, LATERAL ball_samples(r.object_id, r.center, r.radius, 4)", r=views.nation6(spark, sf_dir).regions)
+    return spark.sql("SELECT object_id, sample_no, pos FROM {r} r, LATERAL ball_samples(r.object_id, r.center, r.radius, 20)", r=views.supplier(spark, sf_dir).regions)
 
 
 @_query(f"SELECT o_orderkey FROM orders WHERE {o.h('o_orderkey::VARCHAR', 77)} < 0.1")
