@@ -127,7 +127,7 @@ def build_trees(counts: pd.DataFrame) -> LanguageTrees:
     return LanguageTrees(languages, symbol, [r.astype(np.int32) for r in rows], bits.reshape(-1, len(languages)).astype(np.float32))
 
 
-def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: int = 600, min_count: int = 2) -> LanguageTrees:
+def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: int = 600, min_count: int = 1) -> LanguageTrees:
     """Trees from at most ``sample_rows`` whole documents of each language.
 
     Contexts of three bytes whose continuation came fewer than ``min_count``
