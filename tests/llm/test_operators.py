@@ -70,7 +70,7 @@ def test_exact_dedup_compares_texts_when_digests_clash(spark, monkeypatch):
 
 
 def test_repeated_bytes(docs, empty):
-    for crowd in (2000, 1):  # sorted groups, and hot groups counted by digests
+    for fine, slab in ((4096, 1 << 20), (1, 1000), (0.01, 300)):  # windows dealt out by their anchors, by some more bytes, by all of them
         count = Counter()
         for r in corpus():
             b = (r[1] or "").encode()
@@ -84,7 +84,7 @@ def test_repeated_bytes(docs, empty):
                     gone[s : s + 200] = b"\1" * 200
             spans = sum(a < b for a, b in pairwise([0, *gone]))
             want.append((str(r[0]), len(b), sum(gone), spans, sha(bytes(x for x, g in zip(b, gone) if not g))))
-        got = repeated_bytes.remove_repeats(docs, crowd=crowd).collect()
+        got = repeated_bytes.remove_repeats(docs, fine=fine, slab=slab).collect()
         assert sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got) == sorted(want)
         assert sum(w[2] for w in want) > 1000
     assert repeated_bytes.remove_repeats(empty).count() == 0

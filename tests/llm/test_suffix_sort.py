@@ -3,7 +3,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from uncertain_rank.llm.anchors import find_anchors
-from uncertain_rank.llm.suffix_sort import BlindTrie, repeated_windows
+from uncertain_rank.llm.suffix_sort import BlindTrie, repeated_windows, sort_windows
 
 
 @settings(max_examples=200, deadline=None)
@@ -26,6 +26,18 @@ def test_repeated_windows_match_counting(text, buckets):
     assert found.tolist() == [keys.count(k) > 1 for k in keys]
 
 
+@settings(max_examples=100, deadline=None)
+@given(st.text("ab", min_size=70, max_size=400), st.integers(1, 3), st.sampled_from([5, 20, 60]))
+def test_windows_come_in_order(text, buckets, window):
+    raw = (text[:50] + text).encode()
+    starts = np.arange(len(raw) - window + 1)
+    bucket = starts % buckets
+    order, run = sort_windows(raw, starts, bucket, window)
+    keys = [(bucket[i], raw[starts[i] : starts[i] + window]) for i in order]
+    assert sorted(order.tolist()) == starts.tolist() and keys == sorted(keys)
+    assert all((run[i] == run[i + 1]) == (keys[i] == keys[i + 1]) for i in range(len(keys) - 1))
+
+
 @settings(max_examples=100, deadline=None)
 @given(st.lists(st.text("abc", max_size=60), max_size=6))
 def test_every_window_has_one_anchor_and_equal_windows_the_same(texts):

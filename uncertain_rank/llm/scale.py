@@ -2,21 +2,26 @@
 
 from __future__ import annotations
 
-import gc
-import tempfile
+import contextlib
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's shared folder; one of this machine only where none is set."""
+    """The folder that driver and executors share, as the session names it; refused where it names none, as a folder of one machine would lose rows."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not folder:
-        folder = tempfile.mkdtemp(prefix="shared-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return folder
+    if folder:
+        return folder
+    if not spark.sparkContext.master.startswith("local["):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    # one machine, one process: any folder is shared
+    import tempfile
+
+    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
+    return spark.sparkContext.getCheckpointDir()
 
 
 def small_batches(spark: SparkSession, rows: int = 2000) -> None:
@@ -26,19 +31,31 @@ def small_batches(spark: SparkSession, rows: int = 2000) -> None:
         spark.conf.set(key, str(rows))
 
 
-def materialise(frame: DataFrame, label: str, free: bool = False) -> DataFrame:
+@contextlib.contextmanager
+def _own_shuffles(spark: SparkSession) -> Iterator[None]:
+    """Within it, a query's shuffle files go as soon as it has ended."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    if before is None:  # an older Spark, which leaves them to its cleaner
+        yield
+        return
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
+def materialise(frame: DataFrame, label: str, free: bool = True) -> DataFrame:
     """Written once to the shared folder and read back: survives lost executors and cuts lineage.
 
-    ``free`` asks for the removal of shuffle files that nothing refers to any more.
+    ``free`` removes the shuffle files of ``frame`` once it is written.
     """
-    spark, schema = frame.sparkSession, frame.schema
+    spark = frame.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/{label}-{uuid.uuid4().hex}"
-    frame.write.parquet(path)
-    if free:
-        del frame
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-    out = spark.read.schema(schema).parquet(path)
+    with _own_shuffles(spark) if free else contextlib.nullcontext():
+        frame.write.parquet(path)
+    out = spark.read.schema(frame.schema).parquet(path)
     out.scratch_path = path
     return out
 
