@@ -308,3 +308,46 @@ def test_files_and_generator_source(spark, tmp_path):
 def test_wide_layout_round_trip(spark):
     regions = hashed_regions(spark.range(9).select(F.col("id").alias("object_id")), 3)
     assert intervals.to_array(intervals.to_wide(regions, 3), 3).exceptAll(regions).count() == 0
+
+
+def test_batch_search_over_a_stored_index_equals_pruning_everything(spark, small):
+    from uncertain_rank.operators import prefs as prefs_ops
+    from uncertain_rank.plans import store
+
+    db, p = views.orders(spark, small), prefs.generate(spark, 4, 3, 5)
+    rows = intervals.intervals(db.regions, p, 3)
+    want = spatial.candidates(rows, spatial.floor(rows, p))
+    around = spatial.support(rows, want)
+    stored = store.build(db, prefs_ops.nearest_preset(p), leaf_rows=20, fanout=6, samples=False)
+    keys = lambda frame: {(r.query_id, r.object_id) for r in frame.collect()}
+    for bound in ("box", "sphere"):
+        cands, support, trace, _ = traverse.best_first_batch(stored.regions, stored.nodes, stored.top, p, 5, 3, bound)
+        assert keys(cands) == keys(want) and keys(support) == keys(around)
+        leaves = stored.nodes.where("level = 0").count()
+        assert 0 < trace.opened.where("level = 0").count() < 4 * leaves / 2
+    assert {r["level"]: r["n"] for r in stored.nodes.groupBy("level").agg(F.sum("n").alias("n")).collect()} == dict.fromkeys(range(stored.top + 1), 1500)
+
+
+def test_stored_index_reads_only_the_parts_that_are_wanted(spark, small, monkeypatch):
+    from uncertain_rank.plans import store
+
+    monkeypatch.setattr(store, "PART_ROWS", 50)
+    db, p = views.orders(spark, small), prefs.nearest_preset(prefs.generate(spark, 1, 3, 3))
+    stored = store.build(db, p, leaf_rows=10, fanout=6, samples=False)
+    _, support, _, _ = traverse.best_first_batch(stored.regions, stored.nodes, stored.top, p, 3, 3)
+    parts = [r["part"] for r in support.select("part").distinct().collect()]
+    plan = traverse._read(stored.regions, stored.nodes.where("level = 0").withColumn("query_id", F.lit(1)), parts, p, 3)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(part" in plan.replace("PartitionFilters: [part", "PartitionFilters: [isnotnull(part")
+    assert len(parts) < len(stored.regions.inputFiles()) / 2
+
+
+def test_stored_ladders_equal_those_made_by_the_query(spark, small):
+    from uncertain_rank.plans import store
+
+    db, p = views.supplier(spark, small), prefs.nearest_preset(prefs.generate(spark, 3, 3, 3))
+    stored = store.build(db, p)
+    told = {(r.preset_key, r.object_id): [(x.t, round(x.p, 9)) for x in r.rungs] for r in stored.ladders.collect()}
+    made = {(r.preset_key, r.object_id): [(x.t, round(x.p, 9)) for x in r.rungs] for r in thresholds.build(db.samples(), p, thresholds.even(10), 3).collect()}
+    assert told.keys() == made.keys() and all(np.allclose(told[k], made[k], atol=1e-9) for k in told)
+    with pytest.raises(ValueError, match="not stored"):
+        RankEngine(stored, prefs.generate(spark, 3, 3, 3, first=50)).bound()

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from uncertain_rank.functions.rankdp import count_poly, top1
 from uncertain_rank.functions.vectors import dot
+from uncertain_rank.plans.shared import spread
 
 
 def packed_scores(samples: DataFrame, prefs: DataFrame, objects: DataFrame | None = None, d: int | None = None) -> DataFrame:
@@ -79,7 +80,7 @@ def refine(cands: DataFrame, pairs: DataFrame, packed: DataFrame, k: int, tie: s
             state[:, :1] *= 1 - g
         return pd.DataFrame({"query_id": pdf["query_id"].iloc[0], "object_id": cand, "m": np.arange(1, k + 1, dtype=np.int32), "pr": mass @ state})
 
-    return rows.groupBy("query_id", "cand_id").applyInPandas(kernel, "query_id int, object_id long, m int, pr double")
+    return spread(rows, "query_id", "cand_id").groupBy("query_id", "cand_id").applyInPandas(kernel, "query_id int, object_id long, m int, pr double")
 
 
 def monte_carlo(packed: DataFrame, k: int, worlds: int = 2000, seed: int = 5) -> DataFrame:

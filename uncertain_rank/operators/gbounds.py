@@ -25,9 +25,10 @@ def bounds(pairs: DataFrame, regions: DataFrame, ladder: DataFrame, prefs: DataF
         rows = pairs.withColumn("slice", F.lit(0)).withColumn("share", F.lit(1.0))
     else:
         rows = pairs.drop("c_lo", "c_hi").join(slices, ["query_id", "cand_id"])
-    others = regions.select(F.col("object_id").alias("other_id"), "center", "radius")
+    if "center" not in pairs.columns:
+        rows = rows.join(regions.select(F.col("object_id").alias("other_id"), "center", "radius"), "other_id")
     steps = ladder.select("preset_key", F.col("object_id").alias("other_id"), "rungs")
-    joined = rows.join(F.broadcast(prefs.select("query_id", "weights", "v", "preset_key")), "query_id").join(others, "other_id").join(steps, ["preset_key", "other_id"])
+    joined = rows.join(F.broadcast(prefs.select("query_id", "weights", "v", "preset_key")), "query_id").join(steps, ["preset_key", "other_id"])
     minus, plus = window(F.col("center"), F.col("radius"), F.col("weights"), F.col("v"), F.col("c_lo"), F.col("c_hi"), mode, d)
     slack = lambda x: 1e-12 * (1 + F.abs(x))  # noqa: E731  a bound must not fall short by rounding
     told = joined.withColumn("fv_minus", minus).withColumn("fv_plus", plus)

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uncertain_rank.functions.rankdp import interval_poly
+from uncertain_rank.plans.shared import spread
 
 SLACK = 1e-12
 
@@ -15,7 +16,7 @@ def rank_bounds(cands: DataFrame, g: DataFrame, k: int, variant: str = "endpoint
 
     A candidate without any other object that may be above it holds rank 1 for sure.
     """
-    packed = g.groupBy("query_id", "cand_id", "slice", "share").agg(F.array_sort(F.collect_list(F.struct("other_id", "g_lo", "g_hi"))).alias("g"))
+    packed = spread(g, "query_id", "cand_id").groupBy("query_id", "cand_id", "slice", "share").agg(F.array_sort(F.collect_list(F.struct("other_id", "g_lo", "g_hi"))).alias("g"))
     poly = packed.withColumn("poly", interval_poly(F.col("g"), k, variant))
     long = poly.select("query_id", F.col("cand_id").alias("object_id"), "share", F.posexplode(F.arrays_zip(F.col("poly.lo").alias("lo"), F.col("poly.hi").alias("hi"))).alias("j", "b"))
     summed = long.groupBy("query_id", "object_id", (F.col("j") + 1).alias("m")).agg(F.sum(F.col("share") * F.col("b.lo")).alias("pr_lo"), F.sum(F.col("share") * F.col("b.hi")).alias("pr_hi"))

@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 PAIR_ROWS = 50_000  # candidates that may be broadcast
 
 
-def floor(intervals: DataFrame, prefs: DataFrame) -> DataFrame:
+def floor(intervals: DataFrame, prefs: DataFrame, most: int | None = None) -> DataFrame:
     """query_id, k, floor (k-th largest lower bound; minus infinity below k objects), floor_ids.
 
     The rank filter is pushed below the shuffle, so each task sends k rows a query.
+    ``most`` is the largest k, where it is known.
     """
-    most = prefs.agg(F.max("k")).first()[0] or 0
+    most = most or prefs.agg(F.max("k")).first()[0] or 0
     place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.col("s_lo").desc(), "object_id"))
     top = intervals.select("query_id", "object_id", "s_lo", place.alias("place")).where(F.col("place") <= most)
     ranked = top.join(F.broadcast(prefs.select("query_id", "k")), "query_id").where("place <= k")
@@ -45,19 +46,20 @@ def support(intervals: DataFrame, cands: DataFrame) -> DataFrame:
 
 
 def pairs(cands: DataFrame, supporters: DataFrame, strategy: str = "auto", bins: int = 64) -> DataFrame:
-    """query_id, cand_id, other_id and both intervals, for each other object that may score above the candidate's least.
+    """query_id, cand_id, other_id, both intervals and the other's region if it is given, for each other object that may score above the candidate's least.
 
     ``broadcast`` sends the counted candidates to every task; ``bins`` deals both
     sides out by query and score bin (a candidate to each bin at or above its least
     score), and needs no small side.
     """
     left = cands.select("query_id", F.col("object_id").alias("cand_id"), F.col("s_lo").alias("c_lo"), F.col("s_hi").alias("c_hi"))
-    right = supporters.select(F.col("query_id").alias("q"), F.col("object_id").alias("other_id"), F.col("s_lo").alias("o_lo"), F.col("s_hi").alias("o_hi"))
+    place = [c for c in ("center", "radius") if c in supporters.columns]
+    right = supporters.select(F.col("query_id").alias("q"), F.col("object_id").alias("other_id"), F.col("s_lo").alias("o_lo"), F.col("s_hi").alias("o_hi"), *place)
     if strategy == "auto":
         strategy = "broadcast" if cands.limit(PAIR_ROWS + 1).count() <= PAIR_ROWS else "bins"
     test = (F.col("query_id") == F.col("q")) & (F.col("cand_id") != F.col("other_id")) & (F.col("o_hi") >= F.col("c_lo"))
     if strategy == "broadcast":
-        return right.join(F.broadcast(left), test).drop("q")
+        return left.hint("broadcast").join(right, test).drop("q")
     edges = F.broadcast(supporters.groupBy("query_id").agg(F.min("s_hi").alias("lo"), F.max("s_hi").alias("hi")))
     at = lambda x: F.greatest(F.lit(0), F.least(F.lit(bins - 1), F.floor((x - F.col("lo")) / F.greatest(F.col("hi") - F.col("lo"), F.lit(1e-300)) * bins))).cast("int")
     a = left.join(edges, "query_id").withColumn("bin", F.explode(F.sequence(at(F.col("c_lo")), F.lit(bins - 1)))).drop("lo", "hi")

@@ -1,13 +1,14 @@
-"""The layout index: regions grouped into tiles along a space-filling curve, and tiles into parents."""
+"""The layout index: regions packed into tiles, and tiles into parents."""
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_rank.functions.vectors import box_corner, dot, norm
+from uncertain_rank.plans.shared import materialise
 
 
 def _cell(x: Column, lo: float, hi: float, bits: int) -> Column:
@@ -26,33 +27,40 @@ def curve(center: Column, d: int, bits: int, lo: list[float] | None = None, hi:
     return out
 
 
-def assign(regions: DataFrame, d: int, leaf_rows: int, layout: str = "balanced", bits: int = 10) -> DataFrame:
-    """``regions`` with tile_id.
+def packed(rows: DataFrame, axes: list[Column], by: str, capacity: int, count: int, most_rows: int = 4_000_000) -> DataFrame:
+    """``rows`` with tile_id, in tiles of ``capacity`` rows by sorting one axis after the other.
+
+    The first axis is dealt out by range, at most about ``most_rows`` rows a task; each
+    further one is sorted within its task and cut into runs by position, so there is one
+    exchange and nothing reaches the driver.  ``by`` breaks ties.  Ranges are sampled
+    anew each time the frame is run: write it before it is read twice.
+    """
+    d, tiles = len(axes), max(1, -(-count // capacity))
+    slabs = max(math.ceil(tiles ** (1 / d)), -(-count // most_rows))
+    runs = math.ceil((tiles / slabs) ** (1 / max(d - 1, 1)))
+    names = [f"__axis{j}" for j in range(d)]
+    out = rows.withColumns(dict(zip(names, axes, strict=True))).withColumn("__run", F.lit(0).cast("long"))
+    out = out.repartitionByRange(slabs, names[0], by)
+    for j in range(min(1, d - 1), d):
+        position = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+        out = out.sortWithinPartitions("__run", names[j], by).withColumn("__run", F.floor(position / F.lit(float(capacity * runs ** (d - 1 - j)))).cast("long"))
+    tile = F.shiftleft(F.spark_partition_id().cast("long"), 33) + F.col("__run")
+    return out.withColumn("tile_id", tile).drop(*names, "__run")
+
+
+def assign(regions: DataFrame, d: int, leaf_rows: int, layout: str = "str", bits: int = 10) -> DataFrame:
+    """``regions`` with tile_id, in tiles of about ``leaf_rows`` rows.
 
     ``grid``: the curve's cell at ``bits`` a dimension over the unit cube, the same in any engine.
-    ``balanced``: ranges of the curve with about ``leaf_rows`` rows each; only the ranges' ends reach the driver.
+    ``str``: sorted and cut axis by axis.  ``curve``: runs along the space-filling curve.
     """
     if layout == "grid":
         return regions.withColumn("tile_id", curve(F.col("center"), d, bits))
+    if layout == "str":
+        return packed(regions, [F.col("center")[j] for j in range(d)], "object_id", leaf_rows, regions.count())
     ends = regions.agg(F.count(F.lit(1)).alias("n"), *[f(F.col("center")[j]).alias(f"{a}{j}") for j in range(d) for f, a in ((F.min, "lo"), (F.max, "hi"))]).first()
-    keyed = regions.withColumn("z", curve(F.col("center"), d, bits, [ends[f"lo{j}"] or 0.0 for j in range(d)], [ends[f"hi{j}"] or 1.0 for j in range(d)]))
-    count = max(1, -(-ends["n"] // leaf_rows))
-    steps = [i / count for i in range(1, count)]
-    marks = np.unique(np.array(keyed.agg(F.percentile_approx("z", steps, 20 * count).alias("m")).first()["m"] if steps and ends["n"] else [], np.int64))
-
-    @F.pandas_udf("long")
-    def tile(z: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(marks, z.to_numpy(np.int64), "right"))
-
-    return keyed.withColumn("tile_id", tile("z")).drop("z")
-
-
-def summarise(tiled: DataFrame, d: int, fanout: int = 36) -> DataFrame:
-    """Leaf tiles: level 0, tile_id, parent_id, the box that holds every region, its centre, circumscribed radius, and n."""
-    sides = [f(F.col("center")[j] + s * F.col("radius")).alias(f"{a}{j}") for j in range(d) for f, a, s in ((F.min, "l", -1), (F.max, "h", 1))]
-    grouped = tiled.groupBy("tile_id").agg(*sides, F.count(F.lit(1)).alias("n"))
-    boxed = grouped.select(F.lit(0).alias("level"), "tile_id", F.floor(F.col("tile_id") / fanout).cast("long").alias("parent_id"), F.array(*[f"l{j}" for j in range(d)]).alias("lo"), F.array(*[f"h{j}" for j in range(d)]).alias("hi"), "n")
-    return _with_ball(boxed)
+    z = curve(F.col("center"), d, bits, [ends[f"lo{j}"] or 0.0 for j in range(d)], [ends[f"hi{j}"] or 1.0 for j in range(d)])
+    return packed(regions, [z], "object_id", leaf_rows, ends["n"])
 
 
 def _with_ball(boxed: DataFrame) -> DataFrame:
@@ -61,32 +69,54 @@ def _with_ball(boxed: DataFrame) -> DataFrame:
     return boxed.withColumn("center", center).withColumn("radius", norm(half))
 
 
-def parents(tiles: DataFrame, d: int, fanout: int = 36) -> DataFrame:
-    """The next level up, one row per parent."""
+def summarise(tiled: DataFrame, d: int) -> DataFrame:
+    """Leaf tiles: level 0, tile_id, the box that holds every region, its centre, circumscribed radius, and n."""
+    sides = [f(F.col("center")[j] + s * F.col("radius")).alias(f"{a}{j}") for j in range(d) for f, a, s in ((F.min, "l", -1), (F.max, "h", 1))]
+    grouped = tiled.groupBy("tile_id").agg(*sides, F.count(F.lit(1)).alias("n"))
+    return _with_ball(grouped.select(F.lit(0).alias("level"), "tile_id", F.array(*[f"l{j}" for j in range(d)]).alias("lo"), F.array(*[f"h{j}" for j in range(d)]).alias("hi"), "n"))
+
+
+def parents(tiles: DataFrame, d: int) -> DataFrame:
+    """The next level up, one row per parent_id."""
     sides = [f(F.col(c)[j]).alias(f"{c}{j}") for j in range(d) for f, c in ((F.min, "lo"), (F.max, "hi"))]
     up = tiles.groupBy((F.col("level") + 1).alias("level"), F.col("parent_id").alias("tile_id")).agg(*sides, F.sum("n").alias("n"))
-    return _with_ball(up.select("level", "tile_id", F.floor(F.col("tile_id") / fanout).cast("long").alias("parent_id"), F.array(*[f"lo{j}" for j in range(d)]).alias("lo"), F.array(*[f"hi{j}" for j in range(d)]).alias("hi"), "n"))
+    return _with_ball(up.select("level", "tile_id", F.array(*[f"lo{j}" for j in range(d)]).alias("lo"), F.array(*[f"hi{j}" for j in range(d)]).alias("hi"), "n"))
 
 
-def build(regions: DataFrame, d: int, leaf_rows: int = 51, fanout: int = 36, layout: str = "balanced", bits: int = 10, max_levels: int = 12) -> tuple[DataFrame, DataFrame]:
-    """(regions with tile_id, all tiles of all levels up to one root)."""
-    tiled = assign(regions, d, leaf_rows, layout, bits)
-    level = summarise(tiled, d, fanout)
+def with_parent(tiles: DataFrame, d: int, fanout: int, layout: str = "str") -> DataFrame:
+    """``tiles`` of one level with parent_id: packed like regions by their centres, or by number."""
+    if layout == "grid":
+        return tiles.withColumn("parent_id", F.floor(F.col("tile_id") / fanout).cast("long"))
+    own = tiles.withColumnRenamed("tile_id", "own_id")
+    axes = [F.col("center")[j] for j in range(d)] if layout == "str" else [F.col("own_id")]
+    return packed(own, axes, "own_id", fanout, tiles.count()).withColumnRenamed("tile_id", "parent_id").withColumnRenamed("own_id", "tile_id")
+
+
+def build(regions: DataFrame, d: int, leaf_rows: int = 51, fanout: int = 36, layout: str = "str", bits: int = 10, max_levels: int = 12) -> tuple[DataFrame, DataFrame]:
+    """(regions with tile_id, all tiles of all levels up to one root), written to the shared folder."""
+    tiled = materialise(assign(regions, d, leaf_rows, layout, bits), "tiled")
+    level = materialise(with_parent(summarise(tiled, d), d, fanout, layout), "tiles")
     out = level
     for _ in range(max_levels):
         if level.limit(2).count() <= 1:
             break
-        level = parents(level, d, fanout)
+        level = materialise(with_parent(parents(level, d), d, fanout, layout), "tiles")
         out = out.unionByName(level)
     return tiled, out
 
 
+def score_range(w: Column, bound: str = "box") -> tuple[Column, Column]:
+    """Least and largest score in a tile: of its box, or of the ball around it."""
+    if bound == "box":
+        return box_corner(F.col("lo"), F.col("hi"), w, False), box_corner(F.col("lo"), F.col("hi"), w, True)
+    middle, spread = dot(F.col("center"), w), F.col("radius") * norm(w)
+    return middle - spread, middle + spread
+
+
 def upper(tiles: DataFrame, prefs: DataFrame, bound: str = "box") -> DataFrame:
     """query_id, level, tile_id, parent_id, n, ub: the largest score of any point in the tile's box or its circumscribed ball."""
     joined = tiles.join(F.broadcast(prefs.select("query_id", "weights")), how="cross")
-    w = F.col("weights")
-    ub = box_corner(F.col("lo"), F.col("hi"), w, True) if bound == "box" else dot(F.col("center"), w) + F.col("radius") * norm(w)
-    return joined.select("query_id", "level", "tile_id", "parent_id", "n", ub.alias("ub"))
+    return joined.select("query_id", "level", "tile_id", "parent_id", "n", score_range(F.col("weights"), bound)[1].alias("ub"))
 
 
 def prune(bounds: DataFrame, floors: DataFrame) -> DataFrame:

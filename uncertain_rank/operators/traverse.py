@@ -8,11 +8,12 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uncertain_rank.operators import spatial, tiles
-from uncertain_rank.operators.intervals import intervals
+from uncertain_rank.plans.shared import materialise
+from uncertain_rank.operators.intervals import SLACK, ball_interval, intervals
 
 MOST_TILES = 1_000_000
 
@@ -36,10 +37,9 @@ def best_first(tiled: DataFrame, leaf_tiles: DataFrame, pref: DataFrame, d: int,
 
     Reads tiles by falling upper bound in growing batches, raises the floor to the
     k-th largest lower bound seen, and stops when no unread tile can pass it.  The
-    driver holds one number per leaf tile and k lower bounds; data stays in Spark,
-    read through a filter on tile_id that prunes partitions where they are laid out
-    by it.  Tiles that were passed over are opened again only if they may hold
-    support objects.
+    driver holds one number per leaf tile and k lower bounds; data stays in Spark.
+    Tiles that were passed over are opened again only if they may hold support
+    objects.  A batch of queries has ``best_first_batch``.
     """
     k = pref.first()["k"]
     ranked = [(r["tile_id"], r["ub"]) for r in tiles.upper(leaf_tiles, pref, bound).orderBy(F.col("ub").desc(), "tile_id").limit(MOST_TILES + 1).collect()]
@@ -47,9 +47,13 @@ def best_first(tiled: DataFrame, leaf_tiles: DataFrame, pref: DataFrame, d: int,
         raise ValueError("too many tiles for the driver: choose larger leaves")
     trace, tops, tau, at, batch = Trace(), [], float("-inf"), 0, first_tiles
     scored = intervals(tiled, pref, d, keep=("center", "radius", "tile_id"))
+
+    def chosen(ids: list[int]) -> DataFrame:
+        return F.broadcast(tiled.sparkSession.createDataFrame(pd.DataFrame({"tile_id": np.array(ids, np.int64)})))
+
     while at < len(ranked) and ranked[at][1] > tau:
         ids = [t for t, ub in ranked[at : at + batch] if ub > tau]
-        rows = scored.where(F.col("tile_id").isin(ids)).orderBy(F.col("s_lo").desc(), "object_id").limit(k).select("s_lo").collect()
+        rows = scored.join(chosen(ids), "tile_id", "left_semi").orderBy(F.col("s_lo").desc(), "object_id").limit(k).select("s_lo").collect()
         tops = sorted([*tops, *(r["s_lo"] for r in rows)], reverse=True)[:k]
         tau = tops[-1] if len(tops) == k else float("-inf")
         trace.rounds.append(ids)
@@ -59,15 +63,98 @@ def best_first(tiled: DataFrame, leaf_tiles: DataFrame, pref: DataFrame, d: int,
     read = [t for ids in trace.rounds for t in ids]
     known = set(read)
     trace.pruned = [(t, ub) for t, ub in ranked if t not in known]
-    seen = scored.where(F.col("tile_id").isin(read))
+    seen = scored.join(chosen(read), "tile_id", "left_semi")
     floors = spatial.floor(seen.select("query_id", "object_id", "s_lo"), pref)
     cands = spatial.candidates(seen, floors)
     least = cands.agg(F.min("s_lo")).first()[0]
     trace.reopened = [t for t, ub in trace.pruned if least is not None and ub >= least]
-    pool = scored.where(F.col("tile_id").isin(read + trace.reopened))
+    pool = scored.join(chosen(read + trace.reopened), "tile_id", "left_semi")
     return cands, pool.where(F.col("s_hi") >= F.lit(least if least is not None else float("inf"))), trace
 
 
+def _descend(nodes: DataFrame, prefs: DataFrame, top: int, bound: str, limits: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """query_id, k, level, tile_id, part, n, lb, ub of the leaves that each query opens, and the same of the tiles on the way down.
+
+    A tile is opened if its parent is and its upper bound passes the query's limit.
+    Without ``limits`` (query_id, limit) the limit of a level is what its tiles' lower
+    bounds show: the largest t with at least k objects in tiles that score t or more.
+    """
+    asked = prefs.select("query_id", "weights", "k")
+    if limits is not None:
+        asked = asked.join(limits, "query_id")
+    lb, ub = tiles.score_range(F.col("weights"), bound)
+    open_, inner = None, nodes.sparkSession.createDataFrame([], "query_id int, k int, level int, tile_id long, part int, n long, lb double, ub double")
+    for level in range(top, -1, -1):
+        here = nodes.where(F.col("level") == level).select("level", "tile_id", "parent_id", "part", "lo", "hi", "center", "radius", "n")
+        rows = here.join(F.broadcast(asked), how="cross") if open_ is None else here.join(open_.select(F.col("tile_id").alias("up"), F.col("query_id").alias("q")), F.col("parent_id") == F.col("up")).join(F.broadcast(asked), F.col("q") == F.col("query_id")).drop("up", "q")
+        rows = rows.withColumns({"lb": lb, "ub": ub})
+        if limits is None:
+            held = F.sum("n").over(Window.partitionBy("query_id").orderBy(F.col("lb").desc(), "tile_id").rowsBetween(Window.unboundedPreceding, 0))
+            limit = F.coalesce(F.max(F.when(F.col("held") >= F.col("k"), F.col("lb"))).over(Window.partitionBy("query_id")), F.lit(float("-inf")))
+            rows = rows.withColumn("held", held).withColumn("limit", limit)
+        # a tile of the floor's own objects reaches it, so equal bounds are kept on the way
+        open_ = rows.where(F.col("ub") + SLACK >= F.col("limit")).select("query_id", "k", "level", "tile_id", "part", "n", "lb", "ub")
+        inner = inner.unionByName(open_) if level else inner
+    return open_, inner
+
+
+def parts_of(wanted: DataFrame) -> list[int]:
+    """Partitions that hold what is wanted: at most as many as the index has."""
+    return [r["part"] for r in wanted.select("part").distinct().collect()]
+
+
+def _local(frame: DataFrame) -> DataFrame:
+    """One row a query of a stated workload: planned with, not through."""
+    return frame.sparkSession.createDataFrame(frame.toArrow())
+
+
+def _read(tiled: DataFrame, wanted: DataFrame, parts: list[int], prefs: DataFrame, d: int) -> DataFrame:
+    """query_id, object_id, part, center, radius, s_lo, s_hi of the wanted (query_id, tile_id); only the given parts are read."""
+    here = tiled.where(F.col("part").isin(parts)) if parts else tiled.limit(0)
+    lo, hi = ball_interval(F.col("center"), F.col("radius"), F.col("weights"), d)
+    joined = here.join(wanted.select("query_id", "tile_id"), "tile_id").join(F.broadcast(prefs.select("query_id", "weights")), "query_id")
+    return joined.select("query_id", "object_id", "part", "center", "radius", lo.alias("s_lo"), hi.alias("s_hi"))
+
+
+@dataclass
+class BatchTrace:
+    """Tiles opened for the floor and the candidates, and further ones for the support: query_id, level, tile_id."""
+
+    opened: DataFrame
+    reopened: DataFrame
+
+
+def best_first_batch(tiled: DataFrame, nodes: DataFrame, top: int, prefs: DataFrame, most: int, d: int, bound: str = "box", tie: str = "at_least") -> tuple[DataFrame, DataFrame, BatchTrace, list[DataFrame]]:
+    """(candidates, support, trace, kept frames) of all queries: only tiles that may matter to a query are read for it.
+
+    ``tiled`` is partitioned by ``part``, and ``nodes``, whose root is on level ``top``,
+    carries it; ``most`` is the largest k.  Each query goes down
+    the tree with a limit from the tiles' own lower bounds; its best leaves, as many as
+    hold twice k objects, raise the limit; then it reads the leaves above that, which
+    settles floor and candidates, and in a second descent those that reach the least
+    candidate score.  What was open to one query is nothing to the others.
+    """
+    first, down = _descend(nodes, prefs, top, bound)
+    first = materialise(first, "descent")
+    parts = parts_of(first)
+    order = Window.partitionBy("query_id").orderBy(F.col("ub").desc(), "tile_id").rowsBetween(Window.unboundedPreceding, -1)
+    best = first.withColumn("before", F.coalesce(F.sum("n").over(order), F.lit(0))).where("before < 2 * k")
+    early = _local(spatial.floor(_read(tiled, best, parts, prefs, d), prefs, most).select("query_id", F.col("floor").alias("limit")))
+    reach = F.col("ub") + SLACK >= F.col("limit")
+    above = first.join(F.broadcast(early), "query_id").where(reach)
+    seen = materialise(_read(tiled, above, parts, prefs, d), "seen")
+    floors = spatial.floor(seen, prefs, most)
+    cands = materialise(spatial.candidates(seen, floors, tie), "candidates")
+    least = _local(spatial.least_score(cands).withColumnRenamed("min_score", "limit"))
+    second, again = _descend(nodes, prefs, top, bound, least)
+    second = materialise(second, "descent")
+    support = materialise(_read(tiled, second, parts_of(second), prefs, d).join(F.broadcast(least), "query_id").where("s_hi >= limit").drop("limit"), "support")
+    inner = down.join(F.broadcast(floors.select("query_id", "floor")), "query_id").where(F.col("ub") > F.col("floor"))
+    opened = above.select("query_id", "level", "tile_id").unionByName(inner.select("query_id", "level", "tile_id"))
+    reopened = second.unionByName(again).select("query_id", "level", "tile_id").join(opened, ["query_id", "level", "tile_id"], "left_anti")
+    return cands, support, BatchTrace(opened, reopened), [first, seen, cands, second, support]
+
+
 def _one_query(w: np.ndarray, k: int, levels: list[pd.DataFrame], leaves: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]], literal: bool, bound: str) -> dict:
     """One node at a time from a heap, as a disk index would; counts nodes read."""
     size = float(np.sqrt(w @ w))

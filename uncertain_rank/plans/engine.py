@@ -8,7 +8,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_rank.operators import baselines, evaluate, gbounds, intervals, prefs as prefs_ops, rankprune, spatial, thresholds, tiles, traverse
+from uncertain_rank.plans import store
 from uncertain_rank.plans.options import PLANS, PlanOptions
+from uncertain_rank.plans.shared import discard, materialise, spread
+from uncertain_rank.plans.store import RankStore
 from uncertain_rank.sources.views import Database
 
 
@@ -21,16 +24,43 @@ class Bounded:
     pairs: DataFrame
     rank_bounds: DataFrame | None
     surviving: DataFrame | None
-    trace: traverse.Trace | None = None
+    trace: traverse.Trace | traverse.BatchTrace | None = None
 
 
 class RankEngine:
-    """Answers a batch of ranking queries over one database."""
-
-    def __init__(self, db: Database, prefs: DataFrame, options: PlanOptions | str = "auto"):
-        self.db, self.options = db, PLANS[options] if isinstance(options, str) else options
-        self.prefs = prefs_ops.nearest_preset(prefs, self.options.resolution, self.options.rescale)
-        self.k = int(prefs.agg(F.max("k")).first()[0])
+    """Answers a batch of ranking queries over one database, or over one that ``index`` has laid out before.
+
+    The preferences are a stated workload of some hundreds of rows.
+    """
+
+    def __init__(self, db: Database | RankStore, prefs: DataFrame, options: PlanOptions | str = "auto"):
+        self.store = db if isinstance(db, RankStore) else None
+        self.db = db.database() if isinstance(db, RankStore) else db
+        self.options = PLANS[options] if isinstance(options, str) else options
+        if self.store and (self.options.resolution, self.options.rungs) != (self.store.resolution, self.store.rungs):
+            raise ValueError(f"the stored ladders have resolution {self.store.resolution} and {self.store.rungs} rungs")
+        named = prefs_ops.nearest_preset(prefs, self.options.resolution, self.options.rescale)
+        rows = named.toArrow()
+        self.prefs = prefs.sparkSession.createDataFrame(rows)
+        self.k = max(rows["k"].to_pylist())
+        self.presets = rows["preset_key"].to_pylist()
+        self._kept: list[DataFrame] = []
+
+    @staticmethod
+    def index(db: Database, prefs: DataFrame, options: PlanOptions | str = "auto", path: str | None = None) -> RankStore:
+        """Writes regions, samples and tiles of ``db`` and the ladders of the presets nearest to a workload's preferences."""
+        o = PLANS[options] if isinstance(options, str) else options
+        return store.build(db, prefs_ops.nearest_preset(prefs, o.resolution, o.rescale), o.rungs, o.resolution, path)
+
+    def keep(self, frame: DataFrame, label: str) -> DataFrame:
+        """Written to the shared folder, so that later phases neither compute it again nor plan through it."""
+        self._kept.append(materialise(frame, label))
+        return self._kept[-1]
+
+    def release(self) -> None:
+        """Deletes what was kept; call it once the answers have been read."""
+        discard(*self._kept)
+        self._kept.clear()
 
     def intervals(self) -> DataFrame:
         if self.options.bounds_from == "samples":
@@ -39,16 +69,19 @@ class RankEngine:
 
     def prune(self) -> tuple[DataFrame, DataFrame, traverse.Trace | None]:
         """Candidates and support of every query, by spatial pruning (all objects without it)."""
+        if self.store and self.options.spatial:
+            cands, support, trace, kept = traverse.best_first_batch(self.store.regions, self.store.nodes, self.store.top, self.prefs, self.k, self.db.d, self.options.tile_bound, self.options.tie)
+            self._kept += kept
+            return cands, support, trace
         if self.options.index == "tiles":
             if self.prefs.limit(2).count() > 1:
                 raise ValueError("best-first search answers one query at a time")
             tiled, nodes = tiles.build(self.db.regions, self.db.d)
-            tiled = tiled.persist()
             return traverse.best_first(tiled, nodes.where("level = 0"), self.prefs, self.db.d, bound=self.options.tile_bound)
         rows = self.intervals()
         if not self.options.spatial:
             return rows, rows, None
-        cands = spatial.candidates(rows, spatial.floor(rows, self.prefs), self.options.tie)
+        cands = spatial.candidates(rows, spatial.floor(rows, self.prefs, self.k), self.options.tie)
         return cands, spatial.support(rows, cands), None
 
     def _slices(self, cands: DataFrame) -> DataFrame | None:
@@ -63,20 +96,22 @@ class RankEngine:
 
     def bound(self) -> Bounded:
         cands, support, trace = self.prune()
-        cands, support = cands.persist(), support.persist()
+        if not self.store or not self.options.spatial:
+            cands, support = self.keep(cands, "candidates"), self.keep(support, "support")
         if self.options.certain and self.options.spatial and self.options.tie == "at_least":
             over = spatial.certain_above(cands, support, self.options.pair_strategy).join(F.broadcast(self.prefs.select("query_id", "k")), "query_id")
-            cands = cands.join(over.where("c < k").select("query_id", "object_id"), ["query_id", "object_id"], "left_semi").persist()
-        pairs = spatial.pairs(cands, support, self.options.pair_strategy).persist() if self.options.spatial else None
-        if pairs is None:
-            pairs = spatial.pairs(cands, support, self.options.pair_strategy)
+            cands = cands.join(over.where("c < k").select("query_id", "object_id"), ["query_id", "object_id"], "left_semi")
+            cands = self.keep(cands, "candidates")
+        pairs = spatial.pairs(cands, support, self.options.pair_strategy)
+        if self.options.spatial:
+            pairs = self.keep(spread(pairs, "query_id", "cand_id"), "pairs")
         if not self.options.probabilistic:
             return Bounded(cands, support, pairs, None, None, trace)
-        needed = support.select("query_id", "object_id").join(F.broadcast(self.prefs.select("query_id", "preset_key")), "query_id")
-        ladder = thresholds.build(self.db.samples(support), self.prefs, thresholds.even(self.options.rungs), self.db.d, needed)
+        needed = support.join(F.broadcast(self.prefs.select("query_id", "preset_key")), "query_id")
+        ladder = self.store.ladder(self.presets, needed.select("preset_key", "object_id", "part")) if self.store else thresholds.build(self.db.samples(support), self.prefs, thresholds.even(self.options.rungs), self.db.d, needed.select("preset_key", "object_id"))
         g = gbounds.bounds(pairs, self.db.regions, ladder, self.prefs, self.options.window, self._slices(cands), self.options.tie, self.db.d)
         bounds = rankprune.rank_bounds(cands, g, self.k, self.options.variant).join(F.broadcast(self.prefs.select("query_id", "k")), "query_id").where("m <= k").drop("k")
-        bounds = bounds.persist()
+        bounds = self.keep(bounds, "bounds")
         return Bounded(cands, support, pairs, bounds, rankprune.prune(bounds), trace)
 
     def probabilities(self, bounded: Bounded | None = None) -> DataFrame:
@@ -96,7 +131,7 @@ class RankEngine:
         return evaluate.winners(self.probabilities(), self.options.distinct)
 
 
-def rank_winners(db: Database, prefs: DataFrame, options: PlanOptions | str = "auto") -> DataFrame:
+def rank_winners(db: Database | RankStore, prefs: DataFrame, options: PlanOptions | str = "auto") -> DataFrame:
     """query_id, m, object_id, pr: for each rank up to k the object most likely to hold it."""
     if options == "linear":
         k = int(prefs.agg(F.max("k")).first()[0])

@@ -9,7 +9,7 @@ from dataclasses import dataclass, replace
 class PlanOptions:
     spatial: bool = True
     probabilistic: bool = True
-    index: str = "none"  # or "tiles"
+    index: str = "none"  # or "tiles" (built for one query); a stored index is given to the engine
     tile_bound: str = "box"  # or "sphere"
     bounds_from: str = "region"  # or "samples"
     window: str = "ball"

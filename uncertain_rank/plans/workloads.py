@@ -9,8 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_rank.operators import cost, prefs as prefs_ops, tiles, traverse
+from uncertain_rank.plans import store
 from uncertain_rank.plans.engine import RankEngine
 from uncertain_rank.plans.options import PAPER, PlanOptions
+from uncertain_rank.plans.store import RankStore
 from uncertain_rank.sources import views
 from uncertain_rank.sources.generators import SHAPES
 
@@ -78,25 +80,37 @@ def refine_counts(spark: SparkSession, sf_dir: str, sweep: str, name: str = "lUr
     return out
 
 
-def pages(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100) -> DataFrame:
+def pages(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100, stored: RankStore | None = None, bound: str = "box") -> DataFrame:
     """query_id, pages, support_pages, candidates: nodes of a disk index that best-first search reads."""
-    db = database(spark, sf_dir, s, name)
+    if stored:
+        tiled, nodes = stored.regions, stored.nodes
+    else:
+        tiled, nodes = tiles.build(database(spark, sf_dir, s, name).regions, s.d, *cost.page_capacity(s.d))
+    return traverse.heap_kernel(tiled, nodes, preferences(spark, s, queries), s.d, bound=bound).select("query_id", "pages", "support_pages", "candidates")
+
+
+#: The published plan, with tiles bounded by their boxes.
+BOXED = replace(PAPER, tile_bound="box")
+
+
+def index(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100) -> RankStore:
+    """The stored index and ladders of a setting: made before a query comes."""
     leaf, inner = cost.page_capacity(s.d)
-    tiled, nodes = tiles.build(db.regions, s.d, leaf, inner)
-    return traverse.heap_kernel(tiled, nodes, preferences(spark, s, queries), s.d).select("query_id", "pages", "support_pages", "candidates")
+    named = prefs_ops.nearest_preset(preferences(spark, s, queries), s.resolution)
+    return store.build(database(spark, sf_dir, s, name), named, s.rungs, s.resolution, leaf_rows=leaf, fanout=inner)
 
 
-def measure(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100, options: PlanOptions = PAPER) -> dict[str, float]:
-    """Retrieval (pruning and bounding, without evaluation) of a batch: seconds a query, pages, pairs, speed-up over the scan's input time."""
-    run = engine(spark, sf_dir, s, name, queries, options)
-    stored = run.db.regions.repartition(spark.sparkContext.defaultParallelism).persist()  # the database exists before a query comes
-    stored.count()
-    run.db = replace(run.db, regions=stored)
+def measure(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100, options: PlanOptions = BOXED, stored: RankStore | None = None) -> dict[str, float]:
+    """Retrieval (pruning and bounding, without evaluation) of a batch over a stored index: seconds a query, pages, pairs, speed-up over the scan's input time."""
+    stored = stored or index(spark, sf_dir, s, name, queries)
+    given = preferences(spark, s, queries)
     began = time.perf_counter()
+    run = RankEngine(stored, given, replace(options, resolution=s.resolution, rungs=s.rungs))
     found = run.bound()
     left = cost.pair_count(found.surviving).agg(F.avg("pairs"), F.avg("objects")).first()
     cpu = (time.perf_counter() - began) / queries
-    read = pages(spark, sf_dir, s, name, min(queries, 20)).agg(F.avg(F.col("pages") + F.col("support_pages"))).first()[0]
+    run.release()
+    read = pages(spark, sf_dir, s, name, queries, stored, options.tile_bound).agg(F.avg(F.col("pages") + F.col("support_pages"))).first()[0]
     total = cost.retrieval_ms(1000 * cpu, read)
     return {"seconds": cpu, "pages": read, "modelled_ms": total, "pairs": left[0], "objects": left[1], "speedup": cost.speedup(s.n, s.d, total)}
 

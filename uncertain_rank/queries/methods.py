@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from uncertain_rank.functions import rankdp
 from uncertain_rank.operators import baselines, cost, evaluate, gbounds, intervals, prefs, rankprune, spatial, thresholds, tiles, traverse
 from uncertain_rank.operators.windows import window
-from uncertain_rank.plans import workloads
+from uncertain_rank.plans import store, workloads
 from uncertain_rank.plans.engine import RankEngine, rank_winners
 from uncertain_rank.plans.options import AUTO, PAPER, PLANS
 from uncertain_rank.queries import oracle as o
@@ -134,10 +134,25 @@ def best_first(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Candidates of one query by best-first search; must equal spatial pruning of everything."""
     db, p = views.orders(spark, sf_dir), prefs.generate(spark, 1, 3, 6)
     tiled, nodes = tiles.build(db.regions, 3, leaf_rows=200)
-    cands, support, _ = traverse.best_first(tiled.persist(), nodes.where("level = 0"), p, 3)
+    cands, support, _ = traverse.best_first(tiled, nodes.where("level = 0"), p, 3)
     return cands.select("object_id", F.lit("candidate").alias("role")).unionByName(support.join(cands, "object_id", "left_anti").select("object_id", F.lit("support").alias("role")))
 
 
+def best_first_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates and support of several queries over a stored index; must equal spatial pruning of everything."""
+    db, p, _ = _orders(spark, sf_dir)
+    stored = store.build(db, prefs.nearest_preset(p), leaf_rows=200, samples=False)
+    cands, support, _, _ = traverse.best_first_batch(stored.regions, stored.nodes, stored.top, p, 6, 3)
+    named = lambda frame, role: frame.select("query_id", "object_id", F.lit(role).alias("role"))
+    return named(cands, "candidate").unionByName(named(support.join(cands, ["query_id", "object_id"], "left_anti"), "support"))
+
+
+def rank_winners_stored(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The winners from an index and ladders that were written first."""
+    db, p = views.supplier(spark, sf_dir), prefs.generate(spark, Q, 3, K)
+    return _rounded(rank_winners(RankEngine.index(db, p), p), "pr")
+
+
 def index_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.pages(spark, sf_dir, workloads.Setting(), "lUrUpU", 10)
 
@@ -160,6 +175,7 @@ _add("tile_bounds_box", _tile_bounds("box"), f"{_ORD}, {_LEAF} SELECT query_id,
 _add("tile_prune", tile_prune, f"{_ORD}, {o.FLOORS}, {_LEAF} SELECT query_id, tile_id, {_box_ub} > floor AS kept FROM leaf, prefs JOIN floors USING (query_id)")
 _one = f"WITH {o.orders()}, {o.prefs(1)}, {o.intervals()}, {o.FLOORS}"
 _add("best_first", best_first, f"{_one} SELECT object_id, CASE WHEN object_id IN (SELECT object_id FROM cands) THEN 'candidate' ELSE 'support' END AS role FROM sup")
+_add("best_first_batch", best_first_batch, f"{_ORD}, {o.FLOORS} SELECT s.query_id, s.object_id, CASE WHEN c.object_id IS NULL THEN 'support' ELSE 'candidate' END AS role FROM sup s LEFT JOIN cands c USING (query_id, object_id)")
 _add("index_pages", index_pages)
 
 # --- probabilistic pruning -----------------------------------------------------
@@ -369,7 +385,7 @@ _add("count_poly_merged", count_poly_merged, f"WITH p AS (SELECT l_returnflag, {
 _add("rank_probability", rank_probability, f"{_ALL} SELECT query_id, object_id, m, round(pr, 6) AS pr FROM probs")
 _ALL1 = f"WITH {o.SUPPLIERS}, {o.prefs(Q, 1)}, {o.samples()}, {o.SCORES}, {o.above_all(1)}"
 _add("top1_probability", top1_probability, f"{_ALL1} SELECT query_id, object_id, round(pr + 1e-10, 6) AS pr FROM probs WHERE round(pr + 1e-10, 6) > 0")
-for _name, _f in (("rank_winners", rank_winners_auto), ("rank_winners_paper", rank_winners_paper), ("spatial_only", spatial_only), ("linear_scan", linear_scan), ("rank_winners_tie_id", rank_winners_tie_id)):
+for _name, _f in (("rank_winners", rank_winners_auto), ("rank_winners_paper", rank_winners_paper), ("spatial_only", spatial_only), ("linear_scan", linear_scan), ("rank_winners_tie_id", rank_winners_tie_id), ("rank_winners_stored", rank_winners_stored)):
     _add(_name, _f, f"{_ALL}, {o.WINNERS}")
 for _name, _f in (("rank_winners_distinct", rank_winners_distinct), ("quadrature_winners", quadrature_winners), ("monte_carlo", monte_carlo), ("part_winners", part_winners)):
     _add(_name, _f)

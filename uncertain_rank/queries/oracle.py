@@ -25,7 +25,7 @@ def prefs(count: int, k: int = 6, d: int = 3, first: int = 1, dist: str = "unifo
         value = {"uniform": u, "gaussian": f"(0.5::DOUBLE + 0.2::DOUBLE * {normal('q::VARCHAR', 20 + j, 40 + j)})", "skew": f"({u} * {u} * {u} * {u} * {u})"}[dist]
         return f"round(least(greatest({value}, 0.001::DOUBLE), 1.0::DOUBLE), 9)"
 
-    return f"prefs AS (SELECT q::INTEGER AS query_id, [{', '.join(weight(j) for j in range(1, d + 1))}] AS weights, {k} AS k FROM range({first}, {first + count}) t(q))"
+    return f"prefs AS MATERIALIZED (SELECT q::INTEGER AS query_id, [{', '.join(weight(j) for j in range(1, d + 1))}] AS weights, {k} AS k FROM range({first}, {first + count}) t(q))"
 
 
 def orders(rmax: float = 0.03, d: int = 3, n: int | None = None, location: str = "U") -> str:
@@ -35,7 +35,7 @@ def orders(rmax: float = 0.03, d: int = 3, n: int | None = None, location: str =
         axes = [f"pow({a}, {1 / (1 - 0.8)!r}::DOUBLE)" for a in axes]
     center = ", ".join(f"round({a}, 9)" for a in axes[:d])
     where = f" WHERE o_orderkey < {n}" if n else ""
-    return f"objs AS (SELECT o_orderkey::BIGINT AS object_id, [{center}] AS center, round({rmax!r}::DOUBLE * {h('o_orderkey::VARCHAR', 9)}, 9) AS radius FROM orders{where})"
+    return f"objs AS MATERIALIZED (SELECT o_orderkey::BIGINT AS object_id, [{center}] AS center, round({rmax!r}::DOUBLE * {h('o_orderkey::VARCHAR', 9)}, 9) AS radius FROM orders{where})"
 
 
 SUPPLIERS = (
@@ -63,15 +63,15 @@ def samples(per: int = 20, d: int = 3) -> str:
 
 def intervals(d: int = 3) -> str:
     return (
-        f"ivs AS (SELECT query_id, k, object_id, center, radius, weights, {dot('center', 'weights', d)} - radius * {norm('weights', d)} AS s_lo, "
+        f"ivs AS MATERIALIZED (SELECT query_id, k, object_id, center, radius, weights, {dot('center', 'weights', d)} - radius * {norm('weights', d)} AS s_lo, "
         f"{dot('center', 'weights', d)} + radius * {norm('weights', d)} AS s_hi FROM objs, prefs)"
     )
 
 
 FLOORS = (
     "placed AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY s_lo DESC, object_id) AS place FROM ivs), "
-    "floors AS (SELECT query_id, k, CASE WHEN count(*) >= k THEN min(s_lo) ELSE '-infinity'::DOUBLE END AS floor FROM placed WHERE place <= k GROUP BY query_id, k), "
-    "cands AS (SELECT p.* FROM placed p JOIN floors f USING (query_id) WHERE p.s_hi > f.floor OR p.place <= p.k), "
+    "floors AS MATERIALIZED (SELECT query_id, k, CASE WHEN count(*) >= k THEN min(s_lo) ELSE '-infinity'::DOUBLE END AS floor FROM placed WHERE place <= k GROUP BY query_id, k), "
+    "cands AS MATERIALIZED (SELECT p.* FROM placed p JOIN floors f USING (query_id) WHERE p.s_hi > f.floor OR p.place <= p.k), "
     "least AS (SELECT query_id, min(s_lo) AS min_score FROM cands GROUP BY query_id), "
     "sup AS (SELECT i.* FROM ivs i JOIN least USING (query_id) WHERE i.s_hi >= min_score)"
 )
