@@ -13,7 +13,9 @@ ranges of code points of the formatted conversation, the texts of the trained ro
 
 Null roles and texts count as empty.  A message whose parent is missing (or null)
 is a root; every root is a tree.  Messages on a cycle have no root and are left
-out.  Messages of one tree and id must not repeat: number them first.
+out.  Of several rows of one tree and id the least (by parent, role, text, score,
+nulls first) counts.  An empty table gives an empty result; roles and texts may be of
+any length; other columns are not read.
 """
 
 from __future__ import annotations
@@ -104,14 +106,20 @@ def read_back(formatted: DataFrame) -> DataFrame:
     """``turns`` (array of role, text) and ``loss_text`` from the formatted text and its mask alone."""
     raw = F.filter(F.split("formatted", END, -1), lambda x: x != "")
     turn = lambda x: F.struct(  # noqa: E731  up to the first ">" without a backslash: the role
-        unescape(F.regexp_extract(x, r"(?s)^<turn ((?:\\.|[^\\>])*)>", 1)).alias("role"), unescape(F.regexp_replace(x, r"(?s)^<turn (?:\\.|[^\\>])*+>", "")).alias("text")
+        unescape(F.regexp_extract(x, r"(?s)^<turn ((?:\\.|[^\\>])*+)>", 1)).alias("role"), unescape(F.regexp_replace(x, r"(?s)^<turn (?:\\.|[^\\>])*+>", "")).alias("text")
     )
     loss = F.array_join(F.transform("loss_spans", lambda s: unescape(F.substring(F.col("formatted"), s["start"] + 1, s["stop"] - s["start"]))), "")
     return formatted.select("*", F.transform(raw, turn).alias("turns"), loss.alias("loss_text"))
 
 
-def format_conversations(messages: DataFrame, branches: int = 1, trained_role: str = "assistant") -> DataFrame:
-    """``messages``: tree, node, parent, role, text, score. The best ``branches`` paths of every tree, formatted."""
+def format_conversations(messages: DataFrame, branches: int = 1, trained_role: str = "assistant", numbered: bool = False) -> DataFrame:
+    """``messages``: tree, node, parent, role, text, score. The best ``branches`` paths of every tree, formatted.
+
+    ``numbered`` says that no id comes twice in a tree.
+    """
+    if not numbered:
+        one = messages.groupBy("tree", "node").agg(F.min(F.struct("parent", "role", "text", "score")).alias("m"))
+        messages = materialise(one.select("tree", "node", "m.*"), "messages")
     leaves, depths, lifts = rank_branches(messages)
     chosen = materialise(leaves.where(F.col("branch_rank") <= branches), "branches")
     members = branch_members(chosen, lifts)
@@ -122,7 +130,7 @@ def conversation_digests(conversations: DataFrame) -> DataFrame:
     """The query's rows, read back from the formatted conversations."""
     rows = chain_parents(conversations.select(F.col("conv_id").alias("tree"), "turn", "role", "text"), "tree", "turn", "text", "role").withColumn("score", F.lit(0.0))
     rows = rows.withColumn("tree", F.coalesce(F.col("tree").cast("string"), F.lit("null")))
-    back = read_back(format_conversations(rows))
+    back = read_back(format_conversations(rows, numbered=True))
     whole = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
     return back.select(
         F.when(F.col("tree") != "null", F.col("tree")).cast("long").alias("conv_id"), F.size("turns").cast("long").alias("n_turns"), F.sha2(whole, 256).alias("turns_sha256"),
