@@ -8,8 +8,10 @@ are alike.  A text is in the language whose frozen tree codes it in the fewest
 bits.  The first bytes of a text have the shorter contexts that there are.
 
 Learning takes at most ``sample_rows`` labelled documents of each language, those
-of the smallest hash, whole; languages of no learned document are never
-predicted.  Null texts and texts without a letter get ``und`` and score 0.  Equal
+of the smallest hash of id and text, whole, and no further ones once they hold
+``sample_bytes`` bytes; languages of no learned document are never predicted.  An
+empty table gives an empty result, long texts are coded whole, rows that repeat get
+equal answers, and other columns pass through.  Null texts and texts without a letter get ``und`` and score 0.  Equal
 code lengths go to the language that comes first in order.  ``score`` is the
 winner's share of the probability when each language's is the geometric mean
 per ``SCORE_BYTES`` bytes, so that long texts do not all score 1.
@@ -35,12 +37,13 @@ SCORE_BYTES = 64
 
 @dataclass
 class LanguageTrees:
-    """Frozen code lengths: ``row`` finds the longest stored context, ``bits`` its costs."""
+    """Frozen code lengths. ``rows`` finds a context that any language stores, ``local`` the longest part of it that one language stores, ``bits`` what each byte costs there."""
 
     languages: list[str]
     symbol: np.ndarray  # byte -> symbol
     rows: list[np.ndarray]  # for 0, 1, 2, 3 known bytes: context code -> row
-    bits: np.ndarray  # (row * symbols + symbol, language)
+    local: list[np.ndarray]  # by language: row -> own row
+    bits: list[np.ndarray]  # by language: own row * symbols + symbol -> cost
 
     @property
     def symbols(self) -> int:
@@ -49,8 +52,9 @@ class LanguageTrees:
     def code_lengths(self, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         """Bits of each text in each language."""
         size = len(offsets) - 1
+        out = np.zeros((size, len(self.languages)))
         if not len(raw):
-            return np.zeros((size, len(self.languages)))
+            return out
         s, n = self.symbol[raw].astype(np.int64), self.symbols
         code = np.zeros(len(raw), np.int64)
         code[1:] = s[:-1]
@@ -61,10 +65,9 @@ class LanguageTrees:
             at = offsets[:-1] + place
             at = at[at < offsets[1:]]
             row[at] = self.rows[place][code[at] % n**place]
-        cost = np.take(self.bits, row * n + s, axis=0)
-        out = np.zeros((size, len(self.languages)))
         full = np.flatnonzero(np.diff(offsets))
-        out[full] = np.add.reduceat(cost, offsets[full], axis=0, dtype=np.float64)
+        for i, (local, bits) in enumerate(zip(self.local, self.bits, strict=True)):
+            out[full, i] = np.add.reduceat(bits[local[row] * n + s], offsets[full], dtype=np.float64)
         return out
 
 
@@ -80,55 +83,67 @@ def count_contexts(raw: np.ndarray, offsets: np.ndarray) -> dict[int, tuple[np.n
 
 
 def build_trees(counts: pd.DataFrame) -> LanguageTrees:
-    """``counts``: lang, order, code, n. All contexts of all languages share one row number."""
+    """``counts``: lang, order, code, n. Memory goes with the contexts that each language stores, one language at a time."""
     if not len(counts):
-        return LanguageTrees([], np.zeros(256, np.int64), [np.zeros(1, np.int32)] * 4, np.zeros((1, 0), np.float32))
+        return LanguageTrees([], np.zeros(256, np.int64), [np.zeros(1, np.int32)] * 4, [], [])
     languages = sorted(counts["lang"].unique())
     seen = np.unique(counts.loc[counts["order"] == 0, "code"].to_numpy())
     symbol = np.zeros(256, np.int64)
     symbol[seen] = np.arange(1, len(seen) + 1)
     n = len(seen) + 1  # symbol 0: any byte that was never seen
-
-    def symbols(codes: np.ndarray, length: int) -> np.ndarray:
-        out = np.zeros(len(codes), np.int64)
-        for k in range(length):
-            out = out * n + symbol[(codes >> (8 * (length - 1 - k))) & 255]
-        return out
-
-    floor = np.full((1, n, len(languages)), 1.0 / 256)
-    probability, rows, total = [floor], [], 0
-    suffix_rows, suffix_prob = np.zeros(1, np.int64), floor
+    grams = np.zeros(len(counts), np.int64)
+    code, order_of = counts["code"].to_numpy().astype(np.int64), counts["order"].to_numpy()
+    for k in range(3, -1, -1):
+        grams = np.where(order_of >= k, grams * n + symbol[(code >> (8 * k)) & 255], grams)
+    rows, keys_of, total = [], [], 0
     for order in range(4):
-        of_order = counts[counts["order"] == order]
-        grams = symbols(of_order["code"].to_numpy().astype(np.int64), order + 1)
-        context, nxt = grams // n, grams % n
+        keys = np.unique(grams[order_of == order] // n)
+        table = rows[-1][np.arange(n**order) % n ** (order - 1)] if order else np.zeros(1, np.int32)
+        table[keys] = total + np.arange(len(keys))
+        rows.append(table.astype(np.int32))
+        keys_of.append(keys)
+        total += len(keys)
+    local, bits = [], []
+    number = counts["n"].to_numpy()
+    whose = np.searchsorted(languages, counts["lang"].to_numpy().astype(str))
+    for language in range(len(languages)):
+        mine = whose == language
+        own_local, own_bits = _one_tree(order_of[mine], grams[mine], number[mine], n, rows, keys_of)
+        local.append(own_local)
+        bits.append(own_bits)
+    return LanguageTrees(languages, symbol, rows, local, bits)
+
+
+def _one_tree(order_of: np.ndarray, grams: np.ndarray, number: np.ndarray, n: int, rows: list[np.ndarray], keys_of: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(row of any language's context -> own row, costs) of one language."""
+    below_of, below_keys = np.full((1, n), 1.0 / 256), np.zeros(1, np.int64)
+    tables, local, total = [], np.zeros(0, np.int64), 0
+    for order in range(4):
+        here = order_of == order
+        context, nxt = grams[here] // n, grams[here] % n
         keys, at = np.unique(context, return_inverse=True)
-        tally = np.zeros((len(keys), n, len(languages)), np.float32)
-        np.add.at(tally, (at, nxt, np.searchsorted(languages, of_order["lang"].to_numpy().astype(str))), of_order["n"].to_numpy())
-        below = suffix_prob[suffix_rows[keys % n ** max(order - 1, 0)] if order else np.zeros(len(keys), np.int64)]
+        tally = np.zeros((len(keys), n), np.float32)
+        np.add.at(tally, (at, nxt), number[here])
+        below = below_of[np.searchsorted(below_keys, keys % n ** max(order - 1, 0)) if order else np.zeros(len(keys), np.int64)]
         mass, kinds = tally.sum(1, keepdims=True), (tally > 0).sum(1, keepdims=True)
         left = np.where(tally > 0, 0, below)
         rest = left.sum(1, keepdims=True)
         escape = np.where(rest > 0, kinds / np.maximum(mass + kinds, 1), 0)
         own = tally / np.maximum(mass + kinds, 1) * np.where(rest > 0, 1, (mass + kinds) / np.maximum(mass, 1))
-        here = np.where(mass > 0, own + escape * left / np.maximum(rest, 1e-300), below)
-        table = np.zeros(n**order, np.int64)
-        if order:
-            table[:] = rows[-1][np.arange(n**order) % n ** (order - 1)]
-        table[keys] = total + np.arange(len(keys))
-        rows.append(table)
-        suffix_rows, suffix_prob = np.zeros(n**order, np.int64), here
-        suffix_rows[keys] = np.arange(len(keys))
-        if order == 0 and not len(keys):
-            here, rows[0] = floor, np.zeros(1, np.int64)
-        probability = [*(probability if order else []), here]
-        total += len(here)
-    bits = -np.log2(np.maximum(np.concatenate(probability), 1e-30))
-    return LanguageTrees(languages, symbol, [r.astype(np.int32) for r in rows], bits.reshape(-1, len(languages)).astype(np.float32))
+        told = own + escape * left / np.maximum(rest, 1e-300)
+        tables.append(-np.log2(np.maximum(told, 1e-30)).astype(np.float32))
+        wanted = keys_of[order]  # a context that only others store is the longest part of it that this one does
+        spot = np.minimum(np.searchsorted(keys, wanted), max(len(keys) - 1, 0))
+        has = keys[spot] == wanted if len(keys) else np.zeros(len(wanted), bool)
+        shorter = local[rows[order - 1][wanted % n ** (order - 1)]] if order else np.zeros(len(wanted), np.int64)
+        local = np.concatenate([local, np.where(has, total + spot, shorter)])
+        total += len(keys)
+        below_of, below_keys = told, keys
+    return local.astype(np.int32), np.concatenate(tables).ravel()
 
 
-def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: int = 600, min_count: int = 1) -> LanguageTrees:
-    """Trees from at most ``sample_rows`` whole documents of each language.
+def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: int = 600, sample_bytes: int = 8_000_000, min_count: int = 1) -> LanguageTrees:
+    """Trees from at most ``sample_rows`` whole documents of each language, as many as hold ``sample_bytes`` bytes (the first one in any case).
 
     Contexts of three bytes whose continuation came fewer than ``min_count``
     times are left to the escape.  What reaches the driver is bounded by the sample.
@@ -136,10 +151,12 @@ def learn(labelled: DataFrame, doc_id: str, text: str, lang: str, sample_rows: i
     known = labelled.select(F.col(doc_id).alias("__id"), F.col(text).alias("__text"), F.col(lang).cast("string").alias("__lang")).where(F.col("__lang").isNotNull() & F.col("__text").isNotNull())
     # A hash bound that leaves about twice the sample comes first, so that what meets in a language's task does not grow with the table.
     sizes = small_or_plain(known.groupBy("__lang").agg(F.count(F.lit(1)).alias("__of")), 10_000)
-    part = F.pmod(F.xxhash64("__id"), F.lit(1_000_000_007)) / F.lit(1_000_000_007.0)
+    part = F.pmod(F.xxhash64("__id", "__text"), F.lit(1_000_000_007)) / F.lit(1_000_000_007.0)
     few = known.join(sizes, "__lang").where(part * F.col("__of") < 2 * sample_rows + 50).drop("__of")
-    order = Window.partitionBy("__lang").orderBy(F.pmod(F.xxhash64("__id"), F.lit(1_000_000_007)), "__id", "__text")
-    sample = few.withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= sample_rows)
+    order = Window.partitionBy("__lang").orderBy(F.pmod(F.xxhash64("__id", "__text"), F.lit(1_000_000_007)), "__id", "__text")
+    ranked = few.withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= sample_rows)
+    before = F.sum(F.octet_length("__text").cast("long")).over(order.rowsBetween(Window.unboundedPreceding, -1))
+    sample = ranked.withColumn("__before", F.coalesce(before, F.lit(0))).where(F.col("__before") < sample_bytes).drop("__before")
 
     def tally(pdf: pd.DataFrame) -> pd.DataFrame:
         raw, offsets = utf8(pa.array(pdf["__text"], pa.string()))
