@@ -108,7 +108,7 @@ def _cut_points(ids: DataFrame, ranges: int) -> tuple[np.ndarray, np.ndarray, np
     """Lower ends of id ranges of about equal size, and the largest id of each filled range with that
     range's number, both ascending: at most 3 x ``ranges`` numbers."""
     steps = [k / ranges for k in range(1, ranges)]
-    marks = ids.agg(F.percentile_approx("id", steps, 20 * ranges).alias("m")).first()["m"] if steps else None
+    marks = ids.agg(F.percentile_approx("id", steps, min(20 * ranges, 1_000_000)).alias("m")).first()["m"] if steps else None
     cuts = np.unique(np.array([LOWEST, *(marks or [])], np.int64))
     rows = ids.select(_bucket(cuts)("id").alias("bucket"), "id").groupBy("bucket").agg(F.max("id").alias("top")).collect()
     found = sorted((r["bucket"], r["top"]) for r in rows)
@@ -146,7 +146,7 @@ def fingerprint_with_neighbours(docs: DataFrame, samples: int = 64, ranges: int
     """
     spark = docs.sparkSession
     small_batches(spark)
-    ranges = ranges or min(4096, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    ranges = ranges or 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("id"), F.col("doc_id").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     cuts, tops, numbers = _cut_points(rows.select("id"), ranges)
     if not len(tops):
