@@ -10,7 +10,9 @@ that judge it.  The final log-odds are the document's, with the corpus's prior
 replaced by that of its path.
 
 The model is fitted on at most ``sample_rows`` labelled documents, those of the
-smallest hash; all sums over sites cover every document.  Without labels of both
+smallest hash, and ``SAME_ID`` rows of an id (by the texts' hash); all sums over sites
+cover every document.  Rows that repeat are documents of their own, an empty table
+gives an empty result, and columns other than the four named are not read.  Without labels of both
 kinds every document has probability 1.  Null and empty texts have all-zero
 counts; null hosts and paths are values of their own.
 """
@@ -21,7 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from uncertain_rank.llm.scale import materialise, small_batches, small_or_plain
@@ -34,6 +36,7 @@ _KINDS[128:] = 10
 N_FEATURES = 13
 PRIOR_BYTES = 60  # short texts say little: shares are of this many bytes more
 PRIOR_WORDS = 10
+SAME_ID = 4  # rows of one id that the model is fitted on
 
 
 def features(texts: pa.Array) -> np.ndarray:
@@ -96,7 +99,9 @@ def judge(
             x = features(batch.column(1))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(x), pa.list_(pa.float64()))], names=["y", "x"])
 
-    taught = rows.select("__id", "text").join(F.broadcast(chosen), "__id").select("__y", "text").limit(4 * sample_rows).mapInArrow(listed, "y double, x array<double>").toPandas()
+    few = Window.partitionBy("__id").orderBy(F.xxhash64("text"), "text")
+    once = rows.select("__id", "text").join(F.broadcast(chosen), "__id").withColumn("place", F.row_number().over(few)).where(F.col("place") <= SAME_ID)
+    taught = once.select("__y", "text").mapInArrow(listed, "y double, x array<double>").toPandas()
     y = taught["y"].to_numpy(float) if len(taught) else np.zeros(0)
     model = fit(np.stack(taught["x"].to_numpy()), y) if len(y) and 0 < y.mean() < 1 else None
 
