@@ -6,6 +6,7 @@ from collections import Counter, defaultdict
 from itertools import pairwise
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pytest
 
@@ -304,3 +305,61 @@ def test_reply_tree_branches(spark):
     paths = {(r.tree, r.branch_rank): [t.text for t in r.turns] for r in got}
     assert paths == {(1, 1): ["root", "strong", "more"], (1, 2): ["root", "weak", "deep", "deeper"], (2, 1): ["orphan"]}
     assert {(r.tree, r.branch_rank): r.loss_text for r in got} == {(1, 1): "strong", (1, 2): "weakdeeper", (2, 1): ""}
+
+
+def test_long_roles_and_texts_are_formatted_and_read_back(spark):
+    role, text = "a>\\" * 4000, "word <x> \\ " * 100_000
+    rows = spark.createDataFrame([(1, 0, "user", "hi"), (1, 1, role, text), (1, 2, "assistant", text)], "conv_id long, turn long, role string, text string")
+    got = reply_trees.conversation_digests(rows).first()
+    assert got.n_turns == 3 and got.turns_sha256 == sha(f"user\nhi\n{role}\n{text}\nassistant\n{text}\n".encode())
+    assert (got.loss_chars, got.loss_sha256) == (len(text), sha(text.encode()))
+
+
+def test_repeated_messages_count_once(spark):
+    one = [("t", 1, None, "user", "q", 0.0), ("t", 2, 1, "assistant", "a", 1.0)]
+    rows = spark.createDataFrame([*one, *one, ("t", 2, 1, "assistant", "b", 9.0)], "tree string, node long, parent long, role string, text string, score double")
+    got = reply_trees.format_conversations(rows).collect()
+    assert [r.formatted for r in got] == ["<turn user>q</turn>\n<turn assistant>a</turn>\n"]
+
+
+def test_fifty_languages_take_little_memory():
+    import tracemalloc
+
+    rng = np.random.default_rng(1)
+    frames = []
+    tracemalloc.start()
+    for i in range(50):
+        letters = rng.permutation(np.frombuffer(b"abcdefghijklmnopqrstuvwxyz ", np.uint8))
+        texts = ["".join(map(chr, letters[np.minimum(rng.geometric(0.15, 300), 27) - 1])) for _ in range(60)]
+        raw, offsets = ppm_language.utf8(pa.array(texts))
+        frames += [pd.DataFrame({"lang": f"l{i:02d}", "order": k, "code": codes.astype(np.int64), "n": n}) for k, (codes, n) in ppm_language.count_contexts(raw, offsets).items()]
+    trees = ppm_language.build_trees(pd.concat(frames))
+    assert tracemalloc.get_traced_memory()[1] < 500e6
+    tracemalloc.stop()
+    assert trees.code_lengths(raw, offsets).argmin(1).tolist() == [49] * 60
+
+
+def test_site_shares_equal_direct_sums(spark):
+    rng = random.Random(5)
+    rows = [(i, "good words here " * (1 + i % 3) if i % 4 else "$$$ ### " * 9, f"h{rng.randint(0, 5)}", f"p{rng.randint(0, 2)}") for i in range(150)]
+    labels = [(i, int(i % 4 > 0 and i % 10 > 0)) for i in range(0, 150, 2)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, host string, path string")
+    got = {r.doc_id: r for r in site_quality.judge(table, spark.createDataFrame(labels, "doc_id long, quality int"), table["host"], table["path"]).collect()}
+    known = dict(labels)
+    v = {i: known.get(i, got[i].doc_probability) for i in got}
+    total = sum(v.values())
+    prior = (total + 0.5) / (len(v) + 1)
+
+    def strength(groups, mean):
+        n = sum(c for _, c, _ in groups)
+        spread, chance, full = (sum(f(g, c, mean(m)) for g, c, m in groups) for f in (lambda g, c, m: c * (g / c - m) ** 2, lambda g, c, m: m * (1 - m), lambda g, c, m: c * m * (1 - m)))
+        return min(max(full / n / max((spread - chance) / n, 1e-6) - 1, 1.0), 1e6)
+
+    sums = lambda keys: {k: (sum(v[r[0]] for r in rows if keys(r) == k), sum(keys(r) == k for r in rows)) for k in {keys(r) for r in rows}}
+    hosts, paths = sums(lambda r: r[2]), sums(lambda r: (r[2], r[3]))
+    a = strength([(g, c, None) for g, c in hosts.values()], lambda m: prior)
+    b = strength([(g, c, (hosts[k[0]][0] + a * prior) / (hosts[k[0]][1] + a)) for k, (g, c) in paths.items()], lambda m: m)
+    for i, _, host, path in rows:
+        host_share = (hosts[host][0] - v[i] + a * prior) / (hosts[host][1] - 1 + a)
+        path_share = (paths[host, path][0] - v[i] + b * host_share) / (paths[host, path][1] - 1 + b)
+        assert abs(got[i].host_share - host_share) < 1e-6 and abs(got[i].path_share - path_share) < 1e-6

@@ -112,7 +112,8 @@ def judge(pages: DataFrame, url: str = "url", rules: tuple[Rule, ...] = RULES, o
     # Equal URLs get equal verdicts, so models, evidence and calibration run over different URLs with their numbers.
     urls = materialise(pages.groupBy(text.alias("text")).agg(F.count(F.lit(1)).alias("times"), F.first(label).alias("label")), "urls")
     learns = F.pmod(F.conv(F.substring(F.md5(F.col("text").cast("binary")), 1, 6), 16, 10).cast("int"), F.lit(folds)) != 0
-    runs = urls.select("text", "times", "label", learns.alias("learns"), F.explode(_runs(F.col("text"), order)).alias("run"))
+    dealt = urls.repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "text")  # a few bytes that make many rows
+    runs = dealt.select("text", "times", "label", learns.alias("learns"), F.explode(_runs(F.col("text"), order)).alias("run"))
     seen = [F.sum(F.when((F.col("label") == v) & F.col("learns"), F.col("times")).otherwise(0)).alias(a) for v, a in ((1, "good"), (0, "bad"))]
     counts = materialise(runs.groupBy("run").agg(*seen), "runs")
     totals = counts.agg(F.sum("good").alias("good"), F.sum("bad").alias("bad")).first()
