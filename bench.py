@@ -21,7 +21,6 @@ def main() -> None:
     from uncertain_rank.operators import intervals, prefs, spatial
     from uncertain_rank.plans import workloads
     from uncertain_rank.plans.engine import RankEngine
-    from uncertain_rank.plans.options import AUTO, PAPER
     from uncertain_rank.sources import views
 
     spark = (
@@ -43,25 +42,26 @@ def main() -> None:
         print(name, took[name], file=sys.stderr, flush=True)
 
     default = workloads.Setting()
-    run = workloads.engine(spark, SF_DIR, default, "lUrUpU", QUERIES)
-    run.prune()[0].count()  # warm
-    timed("interval_scan_batch", lambda: run.intervals().selectExpr("sum(s_lo)").collect(), 3)
-    timed("floor_batch", lambda: spatial.floor(run.intervals(), run.prefs).collect(), 3)
-    timed("spatial_batch", lambda: run.prune()[1].count(), 3)
-    # retrieval (pruning and bounding) per query of a batch: the published measure
-    settings = {"default": default, "r05": replace(default, rmax=0.05), "n100k": replace(default, n=100_000)}
-    for label, s in settings.items():
-        for name in ("lUrUpU", "lSrUpU") if label == "default" else ("lUrUpU",):
-            measured: dict[str, float] = {}
-            timed(f"retrieval_{label}_{name}", lambda s=s, name=name, measured=measured: measured.update(workloads.measure(spark, SF_DIR, s, name, QUERIES, PAPER)))
-            notes[f"{label}_{name}"] = {k: round(v, 5) for k, v in measured.items()}
-            print(label, name, notes[f"{label}_{name}"], file=sys.stderr, flush=True)
+    # retrieval (pruning and bounding over a stored index) per query of a batch: the published measure
+    settings = [("default", default, "lUrUpU"), ("default", default, "lSrUpU"), ("r05", replace(default, rmax=0.05), "lUrUpU"), ("k20", replace(default, k=20), "lUrUpU"), ("skew_weights", replace(default, weights="skew"), "lUrUpU"), ("n100k", replace(default, n=100_000), "lUrUpU")]
+    kept: dict[str, object] = {}
+    warm = workloads.engine(spark, SF_DIR, replace(default, n=2000), "lUrUpU", 3)
+    warm.bound()
+    warm.release()
+    for label, s, name in settings:
+        if label != "k20":  # the same objects and ladders as the default's
+            timed(f"index_{label}_{name}", lambda s=s, name=name: kept.update(index=workloads.index(spark, SF_DIR, s, name, QUERIES)))
+            kept[f"{label}_{name}"] = kept["index"]
+        stored = kept["default_lUrUpU"] if label == "k20" else kept["index"]
+        notes[f"{label}_{name}"] = {k: round(v, 5) for k, v in workloads.measure(spark, SF_DIR, s, name, QUERIES, stored=stored).items()}
+        took[f"retrieval_{label}_{name}"] = round(notes[f"{label}_{name}"]["seconds"] * QUERIES, 4)
+        print(label, name, notes[f"{label}_{name}"], file=sys.stderr, flush=True)
     few = prefs.generate(spark, 5, 3, 6)
-    db = views.orders(spark, SF_DIR, n=30_000)
-    timed("winners_auto_5_queries", lambda: RankEngine(db, few, AUTO).rank_winners().collect())
-    timed("winners_paper_5_queries", lambda: RankEngine(db, few, PAPER).rank_winners().collect())
+    timed("winners_stored_5_queries", lambda: RankEngine(kept["default_lUrUpU"], few, workloads.BOXED).rank_winners().collect())
+    run = workloads.engine(spark, SF_DIR, default, "lUrUpU", QUERIES)
+    timed("spatial_batch_without_index", lambda: run.prune()[1].count())
     one = prefs.generate(spark, 1, 3, 6)
-    timed("floor_single_query_150k", lambda: spatial.floor_single(intervals.intervals(views.orders(spark, SF_DIR).regions, one, 3), 6).collect(), 5)
+    timed("floor_single_query_150k", lambda: spatial.floor_single(intervals.intervals(views.orders(spark, SF_DIR).regions, one, 3), 6).collect(), 3)
     print(json.dumps({"metric": "retrieval_seconds_per_query_default_uniform", "value": notes["default_lUrUpU"]["seconds"], "unit": "sec", "queries": took, "sf": SF_DIR, "details": notes}))
 
 

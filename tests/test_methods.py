@@ -351,3 +351,12 @@ def test_stored_ladders_equal_those_made_by_the_query(spark, small):
     assert told.keys() == made.keys() and all(np.allclose(told[k], made[k], atol=1e-9) for k in told)
     with pytest.raises(ValueError, match="not stored"):
         RankEngine(stored, prefs.generate(spark, 3, 3, 3, first=50)).bound()
+
+
+def test_ball_tail_equals_the_integral(spark):
+    x = np.linspace(-1, 1, 200_001)
+    for d in range(1, 6):
+        density = np.clip(1 - x * x, 0, None) ** ((d - 1) / 2)
+        t = [-1.0, -0.7, -0.1, 0.0, 0.4, 0.95, 1.0]
+        got = [r.p for r in spark.createDataFrame([(v,) for v in t], "t double").select(evaluate.ball_tail(F.col("t"), d).alias("p")).collect()]
+        assert np.allclose(got, [np.trapezoid(np.where(x >= v, density, 0), x) / np.trapezoid(density, x) for v in t], atol=2e-5), d

@@ -48,6 +48,7 @@ def test_every_sweep_is_registered_at_the_published_setting(spark, monkeypatch):
     monkeypatch.setattr(workloads, "spatial_counts", lambda spark, sf_dir, sweep, name, queries, base: seen.append((sweep, queries, base)))
     row = spark.range(1).select(F.lit("").alias("setting"))
     monkeypatch.setattr(workloads, "refine_counts", lambda spark, sf_dir, sweep, name, queries, options, base, values=None: seen.append((sweep, queries, base)) or row)
+    monkeypatch.setattr(workloads, "ablation", lambda spark, sf_dir, name, queries, base: seen.append(("w2_k", queries, base)) or row)
     names = [n for n in methods.QUERIES if n.endswith(("_lUrUpU", "_lSrUpU", "_refine"))]
     for name in chain(names, ("w_data_sets", "w10_ablation")):
         methods.QUERIES[name](spark, "")

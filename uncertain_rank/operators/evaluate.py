@@ -95,9 +95,9 @@ def monte_carlo(packed: DataFrame, k: int, worlds: int = 2000, seed: int = 5) ->
 
 
 def ball_tail(t: Column, d: int) -> Column:
-    """The chance that a point drawn evenly from a d-ball of radius 1 has a coordinate of at least ``t``; d = 1, 2, 3 and 5 in closed form."""
+    """The chance that a point drawn evenly from a d-ball of radius 1 has a coordinate of at least ``t``; d = 1 to 5 in closed form."""
     x = F.least(F.greatest(t, F.lit(-1.0)), F.lit(1.0))
-    forms = {1: lambda: (1 - x) / 2, 2: lambda: (F.acos(x) - x * F.sqrt(1 - x * x)) / F.lit(3.141592653589793), 3: lambda: (2 - 3 * x + x * x * x) / 4, 5: lambda: (8 - 15 * x + 10 * x * x * x - 3 * x * x * x * x * x) / 16}
+    forms = {1: lambda: (1 - x) / 2, 2: lambda: (F.acos(x) - x * F.sqrt(1 - x * x)) / F.lit(3.141592653589793), 3: lambda: (2 - 3 * x + x * x * x) / 4, 4: lambda: 0.5 - (x * (5 - 2 * x * x) * F.sqrt(1 - x * x) + 3 * F.asin(x)) / F.lit(9.42477796076938), 5: lambda: (8 - 15 * x + 10 * x * x * x - 3 * x * x * x * x * x) / 16}
     if d not in forms:
         raise ValueError(f"no closed form for d = {d}; use samples")
     return forms[d]()

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from uncertain_rank.functions.vectors import dot
+from uncertain_rank.plans.shared import spread
 
 EPS = 1e-9
 
@@ -33,7 +34,7 @@ def build(samples: DataFrame, presets: DataFrame, betas: list[float], d: int | N
     functions = F.broadcast(presets.select("preset_key", "v").distinct())
     paired = samples.join(functions, how="cross") if wanted is None else samples.join(wanted.select("preset_key", "object_id").distinct(), "object_id").join(functions, "preset_key")
     scored = paired.select("preset_key", "object_id", "mass", F.round(dot(F.col("pos"), F.col("v"), d), 12).alias("t"))
-    same = scored.groupBy("preset_key", "object_id", "t").agg(F.sum("mass").alias("mass"))
+    same = spread(scored, "preset_key", "object_id").groupBy("preset_key", "object_id", "t").agg(F.sum("mass").alias("mass"))
     order = Window.partitionBy("preset_key", "object_id").orderBy(F.col("t").desc()).rowsBetween(Window.unboundedPreceding, 0)
     reached = same.withColumn("p", F.least(F.sum("mass").over(order), F.lit(1.0)))
     rungs = [F.struct(F.max(F.when(F.col("p") >= b - EPS, F.col("t"))).alias("t"), F.min(F.when(F.col("p") >= b - EPS, F.col("p"))).alias("p")) for b in sorted(betas)]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -45,6 +45,8 @@ class RankEngine:
         self.k = max(rows["k"].to_pylist())
         self.presets = rows["preset_key"].to_pylist()
         self._kept: list[DataFrame] = []
+        self._pruned: tuple | None = None
+        self._sliced: dict[int, DataFrame | None] = {}
 
     @staticmethod
     def index(db: Database, prefs: DataFrame, options: PlanOptions | str = "auto", path: str | None = None) -> RankStore:
@@ -78,6 +80,8 @@ class RankEngine:
                 raise ValueError("best-first search answers one query at a time")
             tiled, nodes = tiles.build(self.db.regions, self.db.d)
             return traverse.best_first(tiled, nodes.where("level = 0"), self.prefs, self.db.d, bound=self.options.tile_bound)
+        # every phase reads the regions, some several times: made once, and dealt out to all cores
+        self.db = replace(self.db, regions=self.keep(spread(self.db.regions, "object_id"), "regions"))
         rows = self.intervals()
         if not self.options.spatial:
             return rows, rows, None
@@ -94,7 +98,14 @@ class RankEngine:
         number = F.least(F.floor(F.col("i") * n / F.col("size")), F.lit(n - 1)).cast("int")
         return rows.groupBy("query_id", "cand_id", number.alias("slice")).agg(F.sum("x.masses").alias("share"), F.min("x.scores").alias("c_lo"), F.max("x.scores").alias("c_hi"))
 
-    def bound(self) -> Bounded:
+    def adopt(self, other: RankEngine) -> None:
+        """Takes over another engine's pruning: for the same objects and weights, with other presets, rungs or bounds."""
+        self._pruned, self._sliced, self.db = other._pruned, other._sliced, other.db
+
+    def _spatial(self) -> tuple[DataFrame, DataFrame, DataFrame, traverse.Trace | traverse.BatchTrace | None]:
+        """Candidates, support, pairs, trace; written once."""
+        if self._pruned:
+            return self._pruned
         cands, support, trace = self.prune()
         if not self.store or not self.options.spatial:
             cands, support = self.keep(cands, "candidates"), self.keep(support, "support")
@@ -105,11 +116,19 @@ class RankEngine:
         pairs = spatial.pairs(cands, support, self.options.pair_strategy)
         if self.options.spatial:
             pairs = self.keep(spread(pairs, "query_id", "cand_id"), "pairs")
+        self._pruned = cands, support, pairs, trace
+        return self._pruned
+
+    def bound(self) -> Bounded:
+        cands, support, pairs, trace = self._spatial()
         if not self.options.probabilistic:
             return Bounded(cands, support, pairs, None, None, trace)
         needed = support.join(F.broadcast(self.prefs.select("query_id", "preset_key")), "query_id")
         ladder = self.store.ladder(self.presets, needed.select("preset_key", "object_id", "part")) if self.store else thresholds.build(self.db.samples(support), self.prefs, thresholds.even(self.options.rungs), self.db.d, needed.select("preset_key", "object_id"))
-        g = gbounds.bounds(pairs, self.db.regions, ladder, self.prefs, self.options.window, self._slices(cands), self.options.tie, self.db.d)
+        if self.options.slices not in self._sliced:
+            slices = self._slices(cands)
+            self._sliced[self.options.slices] = slices if slices is None else self.keep(slices, "slices")
+        g = gbounds.bounds(pairs, self.db.regions, ladder, self.prefs, self.options.window, self._sliced[self.options.slices], self.options.tie, self.db.d)
         bounds = rankprune.rank_bounds(cands, g, self.k, self.options.variant).join(F.broadcast(self.prefs.select("query_id", "k")), "query_id").where("m <= k").drop("k")
         bounds = self.keep(bounds, "bounds")
         return Bounded(cands, support, pairs, bounds, rankprune.prune(bounds), trace)

@@ -72,14 +72,33 @@ def spatial_counts(spark: SparkSession, sf_dir: str, sweep: str, name: str = "lU
 
 def refine_counts(spark: SparkSession, sf_dir: str, sweep: str, name: str = "lUrUpU", queries: int = 10, options: PlanOptions = PAPER, base: Setting | None = None, values: tuple | None = None) -> DataFrame:
     """setting, pairs, objects: means over queries of what is left to refine (objects summed over ranks)."""
-    out = None
+    out, first = None, None
     for value in values or SWEEPS[sweep][1]:
-        found = engine(spark, sf_dir, setting_of(sweep, value, base), name, queries, options).bound()
+        run = engine(spark, sf_dir, setting_of(sweep, value, base), name, queries, options)
+        if first and SWEEPS[sweep][0] in ("resolution", "rungs"):  # presets and ladders differ, the pairs do not
+            run.adopt(first)
+        first = first or run
+        found = run.bound()
         row = cost.pair_count(found.surviving).agg(F.round(F.avg("pairs"), 6).alias("pairs"), F.round(F.avg("objects"), 6).alias("objects")).select(F.lit(str(value)).alias("setting"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
 
+def ablation(spark: SparkSession, sf_dir: str, name: str = "lUrUpU", queries: int = 10, base: Setting | None = None) -> DataFrame:
+    """setting (window/variant/slices), pairs, objects: what each form of the bounds leaves of the same pairs."""
+    out, first = None, None
+    for mode in ("box", "box_tight", "ball"):
+        for variant in ("independent", "endpoint", "tail"):
+            for slices in (1, 10):
+                run = engine(spark, sf_dir, base or Setting(), name, queries, replace(PAPER, window=mode, variant=variant, slices=slices))
+                if first:
+                    run.adopt(first)
+                first = first or run
+                row = cost.pair_count(run.bound().surviving).agg(F.round(F.avg("pairs"), 6).alias("pairs"), F.round(F.avg("objects"), 6).alias("objects")).select(F.lit(f"{mode}/{variant}/{slices}").alias("setting"), "*")
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
 def pages(spark: SparkSession, sf_dir: str, s: Setting, name: str, queries: int = 100, stored: RankStore | None = None, bound: str = "box") -> DataFrame:
     """query_id, pages, support_pages, candidates: nodes of a disk index that best-first search reads."""
     if stored:

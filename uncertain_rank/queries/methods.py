@@ -280,7 +280,11 @@ _add(
     f"{_G}, pt AS (SELECT query_id, cand_id AS object_id, {o.fold('list([g_hi] ORDER BY other_id)', K)} AS many, {o.fold('list([g_lo] ORDER BY other_id)', K)} AS few FROM g GROUP BY ALL) "
     f"SELECT query_id, object_id, m::INTEGER AS m, round(greatest(0.0::DOUBLE, {_cum('many', 'm')} - {_cum('few', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_lo, round(least(1.0::DOUBLE, {_cum('few', 'm')} - {_cum('many', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_hi FROM pt, range(1, {K + 1}) t(m)",
 )
-_add("rank_bounds_best", _rank_bounds("best"))
+_three = f"pi AS (SELECT query_id, cand_id AS object_id, {o.bound_fold(_LISTS, K, 'independent')} AS i, {o.bound_fold(_LISTS, K, 'endpoint')} AS e, {o.fold('list([g_hi] ORDER BY other_id)', K)} AS many, {o.fold('list([g_lo] ORDER BY other_id)', K)} AS few FROM g GROUP BY ALL)"
+_add(
+    "rank_bounds_best", _rank_bounds("best"),
+    f"{_G}, {_three} SELECT query_id, object_id, m::INTEGER AS m, round(greatest(i[m], e[m], 0.0::DOUBLE, {_cum('many', 'm')} - {_cum('few', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_lo, round(least(i[m + {K}], e[m + {K}], 1.0::DOUBLE, {_cum('few', 'm')} - {_cum('many', 'm - 1')}), 6) + 0.0::DOUBLE AS pr_hi FROM pi, range(1, {K + 1}) t(m)",
+)
 _PR = f"{_G}, {_flat('endpoint')}, kept AS (SELECT *, max(pr_lo) OVER (PARTITION BY query_id, m) AS best FROM rb), left_ AS (SELECT * FROM kept WHERE pr_hi >= best - 1e-12 AND pr_hi > 0)"
 _add("prob_candidates", prob_candidates, f"{_PR} SELECT query_id, object_id, m FROM left_")
 _add("pair_count", pair_count, f"{_PR} SELECT query_id, count(*) AS pairs, count(DISTINCT object_id) AS objects FROM left_ GROUP BY query_id")
@@ -387,8 +391,29 @@ _ALL1 = f"WITH {o.SUPPLIERS}, {o.prefs(Q, 1)}, {o.samples()}, {o.SCORES}, {o.abo
 _add("top1_probability", top1_probability, f"{_ALL1} SELECT query_id, object_id, round(pr + 1e-10, 6) AS pr FROM probs WHERE round(pr + 1e-10, 6) > 0")
 for _name, _f in (("rank_winners", rank_winners_auto), ("rank_winners_paper", rank_winners_paper), ("spatial_only", spatial_only), ("linear_scan", linear_scan), ("rank_winners_tie_id", rank_winners_tie_id), ("rank_winners_stored", rank_winners_stored)):
     _add(_name, _f, f"{_ALL}, {o.WINNERS}")
-for _name, _f in (("rank_winners_distinct", rank_winners_distinct), ("quadrature_winners", quadrature_winners), ("monte_carlo", monte_carlo), ("part_winners", part_winners)):
-    _add(_name, _f)
+_add("rank_winners_distinct", rank_winners_distinct, f"{_ALL}, {o.distinct_winners(K)}")
+_g3 = "CASE WHEN o_hi <= o_lo THEN CASE WHEN o_lo >= s THEN 1.0::DOUBLE ELSE 0.0::DOUBLE END ELSE " + o.ball_tail("((s - (o_lo + o_hi) / 2) / greatest((o_hi - o_lo) / 2, 1e-300::DOUBLE))") + " END"
+_add(
+    "quadrature_winners", quadrature_winners,
+    f"{_SUP}, {o.PAIRS}, steps AS (SELECT query_id, object_id AS cand_id, i, {o.ball_tail('(-1.0::DOUBLE + 2.0::DOUBLE * i / 200)')} - {o.ball_tail('(-1.0::DOUBLE + 2.0::DOUBLE * (i + 1) / 200)')} AS mass, s_lo + (s_hi - s_lo) * (i + 0.5::DOUBLE) / 200 AS s FROM cands, range(200) t(i)), "
+    f"gq AS (SELECT query_id, cand_id, i, mass, other_id, {_g3} AS g FROM steps JOIN pairs USING (query_id, cand_id)), pq AS (SELECT query_id, cand_id AS object_id, mass, {o.fold('list([g] ORDER BY other_id)', K)} AS p FROM gq GROUP BY query_id, cand_id, i, mass), "
+    f"probs AS (SELECT query_id, object_id, m::INTEGER AS m, sum(mass * p[m]) AS pr FROM pq, range(1, {K + 1}) t(m) GROUP BY ALL), {o.WINNERS}",
+)
+_add(
+    "monte_carlo", monte_carlo,
+    f"WITH {o.SUPPLIERS}, {o.prefs(Q, K)}, {o.samples()}, {o.SCORES}, packed AS MATERIALIZED (SELECT query_id, object_id, list(s ORDER BY s DESC) AS l FROM scores GROUP BY ALL), "
+    f"tossed AS (SELECT query_id, object_id, world, l[floor({o.h('(object_id::VARCHAR || chr(47) || world::VARCHAR)', 5)} * len(l))::BIGINT + 1] AS s FROM packed, range(1, 2001) t(world)), "
+    "ranked AS (SELECT *, row_number() OVER (PARTITION BY query_id, world ORDER BY s DESC, object_id)::INTEGER AS m FROM tossed), won AS (SELECT query_id, object_id, m, count(*) / 2000.0::DOUBLE AS p FROM ranked "
+    f"WHERE m <= {K} GROUP BY ALL) SELECT query_id, object_id, m, round(p, 6) AS pr, round(sqrt(p * (1 - p) / 2000.0::DOUBLE), 6) AS se FROM won",
+)
+
+
+def _points_sql(points: str, centers: str, shrink: float, d: int, count: int, k: int) -> str:
+    return f"WITH {o.from_points(points, centers, shrink, d)}, {o.prefs(count, k, d)}, {o.intervals(d)}, {o.FLOORS}, {o.above_support(k, d)}, {o.WINNERS}"
+
+
+_PART = ("SELECT l_partkey::BIGINT AS object_id, [l_quantity / 50.0::DOUBLE, l_extendedprice / 100000.0::DOUBLE, l_discount / 0.1::DOUBLE] AS x FROM lineitem", f"SELECT p_partkey::BIGINT AS object_id, [round((p_size - 1) / 49.0::DOUBLE, 9), round((p_retailprice - 900.0::DOUBLE) / 100.0::DOUBLE, 9), round({o.h('p_partkey::VARCHAR', 3)}, 9)] AS center FROM part")
+_add("part_winners", part_winners, _points_sql(*_PART, 0.03, 3, Q, K))
 _join6 = " ".join(f"JOIN s s{i} ON s{i}.query_id = s0.query_id AND s{i}.object_id = {i}" for i in range(1, 6))
 _list6 = ", ".join(f"s{i}.s" for i in range(6))
 _add(
@@ -430,7 +455,7 @@ def _sweep_sql(sweep: str, location: str) -> str | None:
 for _sweep in ("w1_radius", "w2_k", "w3_dim", "w4_size", "w7_weights"):
     for _location in "US":
         _add(f"{_sweep}_l{_location}rUpU", _spatial_sweep(_sweep, f"l{_location}rUpU"), _sweep_sql(_sweep, _location))
-for _sweep in ("w1_radius", "w2_k", "w5_resolution", "w6_rungs", "w9_signed"):
+for _sweep in ("w1_radius", "w2_k", "w3_dim", "w4_size", "w5_resolution", "w6_rungs", "w7_weights", "w9_signed"):
     _add(f"{_sweep}_refine", _refine_sweep(_sweep, "lUrUpU"))
 
 
@@ -445,18 +470,19 @@ def data_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pairs left by each window and bound, with and without slices."""
-    out = None
-    for mode in ("box", "box_tight", "ball"):
-        for variant in ("independent", "endpoint", "tail"):
-            for slices in (1, 10):
-                options = replace(PAPER, window=mode, variant=variant, slices=slices)
-                row = workloads.refine_counts(spark, sf_dir, "w2_k", "lUrUpU", COUNT, options, PUBLISHED, (6,)).withColumn("setting", F.lit(f"{mode}/{variant}/{slices}"))
-                out = row if out is None else out.unionByName(row)
-    return out
+    return workloads.ablation(spark, sf_dir, "lUrUpU", COUNT, PUBLISHED)
 
 
 _add("w_data_sets", data_sets)
 _add("w8_scan_cost", lambda spark, sf_dir: _rounded(workloads.scan_costs(spark), "seconds"), "SELECT n, d, round(0.01::DOUBLE * n * d * 4 / 1000, 6) AS seconds FROM (VALUES (10000, 3), (20000, 3), (30000, 3), (40000, 3), (50000, 3), (100000, 3), (30000, 2), (30000, 4), (30000, 5)) t(n, d)")
 _add("w10_ablation", ablation)
-for _name, _view in (("customer", views.customer), ("user", views.user), ("label", views.label)):
-    _add(f"w11_{_name}", lambda spark, sf_dir, view=_view: _rounded(rank_winners(db := view(spark, sf_dir), prefs.generate(spark, 2, db.d, 3)), "pr"))
+_CUSTOMER = (
+    "SELECT o_custkey::BIGINT AS object_id, [o_totalprice / 500000.0::DOUBLE, date_diff('day', DATE '1995-01-01', o_orderdate::DATE) / 2404.0::DOUBLE, 0.5::DOUBLE] AS x FROM orders",
+    f"SELECT c_custkey::BIGINT AS object_id, [round((c_acctbal + 1000.0::DOUBLE) / 11000.0::DOUBLE, 9), round({o.h('c_custkey::VARCHAR', 3)}, 9), round({o.h('c_custkey::VARCHAR', 4)}, 9)] AS center FROM customer",
+)
+_rounded_means = lambda d: f"SELECT object_id, [{', '.join(f'round(avg(x[{j}]), 9)' for j in range(1, d + 1))}] AS center FROM points GROUP BY object_id"
+_USER = ("SELECT user_id::BIGINT AS object_id, [ln(1 + value) / ln(491.0::DOUBLE), hour(ts) / 24.0::DOUBLE] AS x FROM events", _rounded_means(2))
+_LABEL = ("SELECT label::BIGINT AS object_id, list_transform(embedding[1:4], lambda v: (v::DOUBLE + 1) / 2) AS x FROM embeddings", _rounded_means(4))
+for _name, _view, _from, _shrink, _d in (("customer", views.customer, _CUSTOMER, 0.05, 3), ("user", views.user, _USER, 0.2, 2), ("label", views.label, _LABEL, 0.2, 4)):
+    _add(f"w11_{_name}", lambda spark, sf_dir, view=_view: _rounded(rank_winners(db := view(spark, sf_dir), prefs.generate(spark, 2, db.d, 3)), "pr"), _points_sql(*_from, _shrink, _d, 2, 3))
+_add("w11_vectors", lambda spark, sf_dir: _rounded(rank_winners(db := views.vectors(spark, sf_dir), prefs.generate(spark, 2, db.d, 3)), "pr"))

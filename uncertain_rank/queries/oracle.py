@@ -161,3 +161,42 @@ WINNERS = (
     "won AS (SELECT *, row_number() OVER (PARTITION BY query_id, m ORDER BY round(pr, 12) DESC, object_id) AS place FROM probs WHERE pr > 0) "
     "SELECT query_id, m, object_id, round(pr, 6) AS pr FROM won WHERE place = 1"
 )
+
+
+def from_points(points: str, centers: str, shrink: float, d: int) -> str:
+    """objs and samples where samples are real rows: ``points`` selects object_id and x, ``centers`` object_id and center."""
+    means = ", ".join(f"avg(x[{j}]) AS m{j}" for j in range(1, d + 1))
+    dev = ", ".join(f"round({shrink!r}::DOUBLE * (x[{j}] - m{j}), 9)" for j in range(1, d + 1))
+    pos = ", ".join(f"round(center[{j}] + dev[{j}], 9)" for j in range(1, d + 1))
+    return (
+        f"points AS MATERIALIZED ({points}), centers AS MATERIALIZED ({centers}), means AS MATERIALIZED (SELECT object_id, {means}, count(*) AS n FROM points GROUP BY object_id), "
+        f"moved AS MATERIALIZED (SELECT object_id, [{dev}] AS dev, 1.0::DOUBLE / n AS mass FROM points JOIN means USING (object_id)), "
+        f"objs AS MATERIALIZED (SELECT object_id, any_value(center) AS center, ceil(max({norm('dev', d)}) * 1e9::DOUBLE)::BIGINT / 1e9::DOUBLE AS radius FROM moved JOIN centers USING (object_id) GROUP BY object_id), "
+        f"samples AS MATERIALIZED (SELECT object_id, row_number() OVER () AS sample_no, [{pos}] AS pos, mass FROM moved JOIN centers USING (object_id))"
+    )
+
+
+def above_support(k: int, d: int = 3) -> str:
+    """probs: pr of every candidate against its query's support."""
+    return (
+        f"sscores AS MATERIALIZED (SELECT query_id, object_id, sample_no, mass, round({dot('pos', 'weights', d)}, 12) AS s FROM samples JOIN sup USING (object_id)), "
+        "vs AS (SELECT a.query_id, a.object_id, a.sample_no, a.mass, b.object_id AS other_id, sum(CASE WHEN b.s >= a.s THEN b.mass ELSE 0.0::DOUBLE END) AS g "
+        "FROM sscores a JOIN cands c ON a.query_id = c.query_id AND a.object_id = c.object_id JOIN sscores b ON a.query_id = b.query_id AND a.object_id <> b.object_id GROUP BY ALL), "
+        f"polys AS (SELECT query_id, object_id, sample_no, mass, {fold('list([least(g, 1.0::DOUBLE)] ORDER BY other_id)', k)} AS p FROM vs GROUP BY ALL), "
+        f"probs AS (SELECT query_id, object_id, m::INTEGER AS m, sum(mass * p[m]) AS pr FROM polys, range(1, {k + 1}) t(m) GROUP BY ALL)"
+    )
+
+
+def ball_tail(t: str) -> str:
+    """The chance that a point of a 3-ball has a coordinate of at least t."""
+    x = f"least(greatest({t}, -1.0::DOUBLE), 1.0::DOUBLE)"
+    return f"((2 - 3 * {x} + {x} * {x} * {x}) / 4)"
+
+
+def distinct_winners(k: int) -> str:
+    """Ranks filled from the first on, each by the likeliest object that holds none before."""
+    parts = []
+    for m in range(1, k + 1):
+        taken = " ".join(f"AND NOT EXISTS (SELECT 1 FROM d{i} WHERE d{i}.query_id = p.query_id AND d{i}.object_id = p.object_id)" for i in range(1, m))
+        parts.append(f"d{m} AS (SELECT query_id, m, object_id, pr FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY round(pr, 12) DESC, object_id) AS place FROM probs p WHERE pr > 0 AND m = {m} {taken}) WHERE place = 1)")
+    return ", ".join(parts) + " " + " UNION ALL ".join(f"SELECT query_id, m, object_id, round(pr, 6) AS pr FROM d{m}" for m in range(1, k + 1))

@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from uncertain_rank.functions.hashing import uniform01
+from uncertain_rank.plans.shared import spread
 from uncertain_rank.sources.generators import located, radii, sample_positions, shape
 
 
@@ -27,8 +28,10 @@ class Database:
     def samples(self, ids: DataFrame | None = None) -> DataFrame:
         if self.samples_of is None:
             raise ValueError("the positions' distribution is not known; only candidates can be found")
-        wanted = self.regions if ids is None else self.regions.join(ids.select("object_id").distinct(), "object_id", "left_semi")
-        return self.samples_of(wanted)
+        if ids is None:
+            return self.samples_of(self.regions)
+        # few regions make many samples
+        return self.samples_of(spread(self.regions.join(ids.select("object_id").distinct(), "object_id", "left_semi"), "object_id"))
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
