@@ -18,18 +18,22 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each group of equal texts stays, that of the largest doc_id; null counts as empty, and all columns pass through."""
     return exact_dedup.keep_one(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near copies (five words, 0.8) stays, that of the least doc_id; texts without a word are only near equal ones."""
     return lsh_forest.keep_one(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document comes as often as its source's rate says, none, one or several times; a null source is a source of its own."""
     return source_mixing.mix(docs).select(*docs.columns)
 
 
 def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token count and digests of ids and decoded text of each row; null and empty texts have no tokens."""
     return prefix_bpe.token_digests(docs, tokenizer_model())
 
 
