@@ -1,17 +1,32 @@
-"""Jaccard join of word shingles through a MinHash forest, verified exactly.
+"""Jaccard join of word shingles through a MinHash LSH forest, verified exactly.
 
-Each of ``trees`` tries orders the texts by a sequence of min-hashes.  Texts that
-share a prefix of a trie are candidates.  The prefix length starts at ``deepest``
-and is shortened until a pair of the threshold's similarity shares a prefix in
-some trie with the target probability; matches of longer prefixes are among those
-of shorter ones.  Texts of one trie node are tied to the node's least text, ties
-are closed to groups, and each group's texts are compared exactly, by counting
-common shingles, in blocks of at most ``block`` texts against each other: no task
-sees a whole large group, no pair is emitted, every pair of a group is counted.
+Each of ``trees`` tries holds every different text under a path of min-hashes (16
+bits each).  A trie is its paths in sorted order: they are dealt by range, sorted,
+and each is compared with the one before it, so that the length of the prefix they
+share (the *depth* of their tie) describes every node of the trie.  No node is ever
+gathered; a node of a third of all texts is spread over many tasks.
+
+Candidates are first the texts tied at the longest prefixes, ``deepest``.  They are
+verified, and the similarities of the links found tell how many more links these
+prefixes must have missed: a link of similarity s shares a prefix of d min-hashes in
+some of t tries with probability p = 1 - (1 - s^d)^t, so each one found stands for
+(1 - p) / p that were not; one further link at the threshold is always assumed.
+While that is more than 1 - ``recall`` of the linked texts, prefixes are shortened by
+one min-hash in all tries, which adds ties, and groups that grew are verified anew.
+At ``shallowest`` even links at the threshold are found with the target probability.
+
+Ties are closed to groups, and each group's texts are compared by counting common
+shingles (as 64-bit hashes of their words), in blocks of at most ``block`` texts
+against each other: no task sees a whole large group, no pair is emitted, every
+pair of a group is counted.
 
 Equal texts are one vertex, and count as links of each other.  Texts without a word
 link only to equal texts.  Null counts as empty.  ``class_id`` is the least doc_id
-among all documents that links connect.
+among all documents that links connect.  A null doc_id is an id like others, after
+all of them where a least one is sought; rows that repeat are equal texts; other
+columns are not read by ``join`` and pass through ``keep_one`` (names beginning with
+two underscores are its own); an empty table gives an empty result; a long text is
+read whole, in a batch of its own.
 """
 
 from __future__ import annotations
@@ -38,23 +53,74 @@ def prefix_depth(trees: int, similarity: float, recall: float, deepest: int = 16
     raise ValueError("more trees are needed for this recall")
 
 
-def trie_nodes(values: np.ndarray, index: np.ndarray, trees: int, depth: int, seed: int = 99_991) -> np.ndarray:
-    """For each text with shingles, the number of its node in each trie at ``depth``."""
+def trie_paths(values: np.ndarray, index: np.ndarray, trees: int, depth: int, seed: int = 99_991) -> np.ndarray:
+    """For each text with shingles, its path in each trie as bytes: the trie's number, then two bytes for each min-hash."""
     multipliers = np.random.default_rng(seed).integers(1, 1 << 63, (trees, depth), np.uint64) * _U(2) + _U(1)
     full = np.flatnonzero(np.diff(index))
     starts = index[full]
-    out = np.zeros((len(full), trees), _U)
+    out = np.zeros((len(full), trees, 1 + 2 * depth), np.uint8)
     if len(full):
         for t in range(trees):
-            node = np.full(len(full), mix64(np.array([t + 1], _U))[0], _U)
-            for multiplier in multipliers[t]:
-                node = mix64(node + np.minimum.reduceat(values * multiplier, starts))
-            out[:, t] = node
-    return out.view(np.int64)
+            out[:, t, 0] = t
+            for level, multiplier in enumerate(multipliers[t]):
+                least = mix64(np.minimum.reduceat(values * multiplier, starts))
+                out[:, t, 1 + 2 * level] = least & _U(255)
+                out[:, t, 2 + 2 * level] = (least >> _U(8)) & _U(255)
+    return out
+
+
+def neighbours(shallowest: int, width: int):
+    """Of sorted paths of ``width`` bytes: ties (a, b, depth) of each path with the one before it, and the first and last path of the task (b is null)."""
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ["a", "b", "depth", "path"]
+
+        def end(path: np.ndarray, vertex: int) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([vertex], pa.int64()), pa.array([None], pa.int64()), pa.array([None], pa.int32()), pa.array([path.tobytes()], pa.binary())], names=names)
+
+        path, vertex = None, 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            column = batch.column(0)
+            paths = np.frombuffer(column.buffers()[2], np.uint8)[width * column.offset :][: width * len(column)].reshape(-1, width)
+            vertices = batch.column(1).to_numpy()
+            if path is None:
+                yield end(paths[0], int(vertices[0]))
+                path, vertex = ~paths[0], 0  # agrees with no path
+            same = paths == np.concatenate([path[None], paths[:-1]])
+            depth = (np.where(same.all(1), width, np.argmin(same, 1)) - 1) // 2
+            before = np.concatenate([[vertex], vertices[:-1]])
+            at = np.flatnonzero(depth >= shallowest)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(np.minimum(vertices, before)[at]), pa.array(np.maximum(vertices, before)[at]), pa.array(depth[at].astype(np.int32)), pa.nulls(len(at), pa.binary())], names=names
+            )
+            path, vertex = paths[-1].copy(), int(vertices[-1])
+        if path is not None:
+            yield end(path, vertex)
+
+    return compare
 
 
-def count_links(shingle_sets: list[np.ndarray], weights: np.ndarray, side: np.ndarray, numerator: int, denominator: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Linked documents, linked texts, and the first text of the linked group, for each text; pairs across sides only, if there are two."""
+def trie_ties(placed: DataFrame, shallowest: int, width: int) -> DataFrame:
+    """a, b, depth: neighbours in the sorted tries ``placed`` (path, vertex), with the longest prefix that they share in any."""
+    shape, compare = "a long, b long, depth int, path binary", neighbours(shallowest, width)
+    forest = materialise(placed.repartitionByRange("path", "vertex").sortWithinPartitions("path", "vertex").mapInArrow(compare, shape), "forest")
+    # Two rows a task: neighbours among them join what the tasks hold.
+    ends = forest.where("b is null").select("path", F.col("a").alias("vertex")).distinct()
+    seams = ends.repartition(1).sortWithinPartitions("path", "vertex").mapInArrow(compare, shape)
+    ties = forest.unionByName(seams).where("b is not null and a <> b")
+    return materialise(ties.groupBy("a", "b").agg(F.max("depth").alias("depth")), "ties")
+
+
+def missed_links(similarity: np.ndarray, trees: int, depth: int) -> np.ndarray:
+    """How many links of these similarities prefixes of this depth miss for each one that they find."""
+    unseen = (1 - np.asarray(similarity, float) ** depth) ** trees
+    return unseen / (1 - unseen)
+
+
+def count_links(shingle_sets: list[np.ndarray], weights: np.ndarray, side: np.ndarray, numerator: int, denominator: int, trees: int = 0, depths: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Linked documents, linked texts, the first text of the linked group, and half the missed links at each of ``depths``, for each text; pairs across sides only, if there are two."""
     n = len(shingle_sets)
     sizes = np.array([len(s) for s in shingle_sets], np.int64)
     values = np.concatenate(shingle_sets) if n else np.zeros(0, _U)
@@ -92,35 +158,17 @@ def count_links(shingle_sets: list[np.ndarray], weights: np.ndarray, side: np.nd
                 edge = grown
             root[reach] = i
             waiting &= ~reach
-    return linked @ weights, linked.sum(1), root
-
+    i, j = np.nonzero(linked)
+    alike = common[i, j] / (sizes[i] + sizes[j] - common[i, j])
+    missed = np.zeros((n, len(depths)))
+    for d, depth in enumerate(depths):
+        missed[:, d] = np.bincount(i, missed_links(alike, trees, depth) / 2, n)
+    return linked @ weights, linked.sum(1), root, missed
 
-def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int = 40, recall: float = 0.99999, similarity: tuple[int, int] = (4, 5), width: int = 5, block: int = 512) -> DataFrame:
-    """doc_id, class_id, n_links (documents), n_text_links (different texts), text_id (least doc_id of equal texts), text_md5 and class_md5 (of the class's first text): one row per document."""
-    small_batches(docs.sparkSession)
-    depth = prefix_depth(trees, similarity[0] / similarity[1], recall)
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary"))).alias("digest"), F.col(text).alias("text"))
-
-    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in pieces(batches, "text", 1 << 18):
-            values, index = shingles(*utf8(batch.column(2)), width=width)
-            nodes = trie_nodes(values, index, trees, depth)
-            has = np.diff(index) > 0
-            ends = np.concatenate([[0], np.cumsum(has) * trees]).astype(np.int32)
-            listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(nodes.ravel()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), listed], names=["doc_id", "digest", "nodes"])
-
-    sketched = materialise(rows.mapInArrow(sketch, "doc_id long, digest binary, nodes array<long>"), "sketch")
-    texts = materialise(
-        sketched.groupBy("digest").agg(F.min("doc_id").alias("text_id"), F.count(F.lit(1)).alias("copies"), F.first("nodes").alias("nodes")).select(F.monotonically_increasing_id().alias("vertex"), "*"), "texts"
-    )
-    placed = texts.select("vertex", F.explode("nodes").alias("node"))
-    hubs = placed.groupBy("node").agg(F.min("vertex").alias("hub"), F.max("vertex").alias("far")).where("hub < far").select("node", "hub")
-    ties = placed.join(materialise(hubs, "hubs").hint("merge"), "node").where("vertex <> hub").select(F.col("vertex").alias("a"), F.col("hub").alias("b"))
-    groups = materialise(connected(ties), "groups", free=True)
-    sizes = groups.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
-    wanted = materialise(groups.join(materialise(sizes, "sizes").hint("merge"), "component").join(texts.select("vertex", "digest", "text_id", "copies").hint("merge"), "vertex"), "wanted")
 
+def verify(rows: DataFrame, groups: DataFrame, texts: DataFrame, similarity: tuple[int, int], width: int, block: int, trees: int, depths: tuple[int, ...]) -> DataFrame:
+    """component, size, vertex, root, docs, texts, missed: exact links within ``groups`` (vertex, component, size), one row for each text and block it has links in."""
+    wanted = materialise(groups.join(texts.select("vertex", "digest", "text_id", "copies").hint("merge"), "vertex"), "wanted")
     asked = wanted.select("vertex", "component", "size", "copies", F.col("text_id").alias("id"), F.col("digest").alias("body"))
     bodies = rows.join(asked.hint("merge"), (F.col("digest") == F.col("body")) & F.col("doc_id").eqNullSafe(F.col("id")))
 
@@ -134,31 +182,35 @@ def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int
     blocks = F.ceil(F.col("size") / block).cast("int")
     own = F.pmod(F.xxhash64("vertex"), blocks).cast("int")
     meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(F.col("own"), j).alias("low"), F.greatest(F.col("own"), j).alias("high")))
-    dealt = sized.withColumn("blocks", blocks).withColumn("own", own).select("vertex", "component", "copies", "shingles", "own", F.explode(meets).alias("pair")).select("vertex", "component", "copies", "shingles", "own", "pair.low", "pair.high")
+    dealt = sized.withColumn("blocks", blocks).withColumn("own", own).select("vertex", "component", "size", "copies", "shingles", "own", F.explode(meets).alias("pair")).select("vertex", "component", "size", "copies", "shingles", "own", "pair.low", "pair.high")
     dealt = dealt.repartition("component", "low", "high").sortWithinPartitions("component", "low", "high", "vertex")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, held = None, {}
+        key, size, held = None, 0, {}
         done: list[tuple[np.ndarray, ...]] = []
 
         def finish() -> None:
             vertices = np.array(list(held), np.int64)
             copies = np.array([h[0] for h in held.values()], np.int64)
             side = np.array([h[1] == key[1] for h in held.values()]) if key[1] != key[2] else np.zeros(len(held), bool)
-            docs_linked, texts_linked, root = count_links([h[2] for h in held.values()], copies, side, *similarity)
+            docs_linked, texts_linked, root, missed = count_links([h[2] for h in held.values()], copies, side, *similarity, trees, depths)
             at = np.flatnonzero(texts_linked)
-            done.append((vertices[at], vertices[root[at]], docs_linked[at], texts_linked[at]))
+            same = np.ones(len(at), np.int64)
+            done.append((key[0] * same, size * same, vertices[at], vertices[root[at]], docs_linked[at], texts_linked[at], missed[at]))
 
         def told() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).astype(np.int64)) for x in zip(*done, strict=True)], names=["vertex", "root", "docs", "texts"])
+            *whole, missed = (np.concatenate(x) for x in zip(*done, strict=True))
+            ends = np.arange(0, missed.size + 1, len(depths), dtype=np.int32)
+            columns = [pa.array(x.astype(np.int64)) for x in whole] + [pa.ListArray.from_arrays(pa.array(ends), pa.array(missed.ravel()))]
+            return pa.RecordBatch.from_arrays(columns, names=["component", "size", "vertex", "root", "docs", "texts", "missed"])
 
         for batch in batches:
             columns = [c.to_pylist() for c in batch.columns]
-            for vertex, component, copies, body, own, low, high in zip(*columns, strict=True):
+            for vertex, component, total, copies, body, own, low, high in zip(*columns, strict=True):
                 if key != (component, low, high):
                     if len(held) > 1:
                         finish()
-                    key, held = (component, low, high), {}
+                    key, size, held = (component, low, high), total, {}
                 held[vertex] = (copies, own, np.frombuffer(body, _U))
             if len(done) > 1000:
                 yield told()
@@ -168,7 +220,65 @@ def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int
         if done:
             yield told()
 
-    found = materialise(dealt.mapInArrow(compare, "vertex long, root long, docs long, texts long"), "links", free=True)
+    return materialise(dealt.mapInArrow(compare, "component long, size long, vertex long, root long, docs long, texts long, missed array<double>"), "links")
+
+
+def forest_links(rows: DataFrame, texts: DataFrame, trees: int, recall: float, first_recall: float, similarity: tuple[int, int], width: int, block: int) -> tuple[DataFrame, int]:
+    """The links of ``verify`` found with the longest prefixes that reach ``recall``, and the prefixes' length."""
+    threshold = similarity[0] / similarity[1]
+    deepest, shallowest = prefix_depth(trees, threshold, first_recall), prefix_depth(trees, threshold, recall)
+    depths = tuple(range(deepest, shallowest - 1, -1))
+    length = 1 + 2 * deepest
+    path = F.expr(f"substring(paths, tree * {length} + 1, {length})")
+    placed = texts.where("paths is not null").select("vertex", "paths", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).select(path.alias("path"), "vertex")
+    ties = trie_ties(placed, shallowest, length)
+
+    groups = links = sizes = None
+    for level, depth in enumerate(depths):
+        new = ties.where(F.col("depth") >= depth) if groups is None else ties.where(F.col("depth") == depth)
+        edges = new.select("a", "b")
+        if groups is not None:
+            edges = edges.unionByName(groups.where("vertex <> component").select(F.col("vertex").alias("a"), F.col("component").alias("b")))
+        if groups is None or not new.isEmpty():
+            members = materialise(connected(edges), "members")
+            grown = materialise(members.groupBy("component").agg(F.count(F.lit(1)).alias("size")), "sizes")
+            groups = materialise(members.join(grown.hint("merge"), "component"), "groups")
+            if sizes is None:
+                links = verify(rows, groups, texts, similarity, width, block, trees, depths)
+            else:  # groups only grow: one of the same name and size is the same
+                changed = groups.join(sizes.hint("merge"), ["component", "size"], "left_anti")
+                kept = links.join(grown.hint("merge"), ["component", "size"], "left_semi")
+                links = materialise(kept.unionByName(verify(rows, changed, texts, similarity, width, block, trees, depths)), "links")
+            sizes = grown
+        linked, missed = links.agg(F.count_distinct("vertex"), F.coalesce(F.sum(F.col("missed")[level]), F.lit(0.0))).first()
+        if missed + missed_links(threshold, trees, depth) <= (1 - recall) * linked:
+            break
+    return links, depth
+
+
+def join(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", trees: int = 40, recall: float = 0.99999, first_recall: float = 0.99, similarity: tuple[int, int] = (4, 5), width: int = 5, block: int = 512) -> DataFrame:
+    """doc_id, class_id, n_links (documents), n_text_links (different texts), text_id (least doc_id of equal texts), text_md5 and class_md5 (of the class's first text): one row per document.
+
+    ``first_recall`` sets the prefixes that the search begins with: those that find a link at the threshold with this probability.
+    """
+    if trees > 256:
+        raise ValueError("a trie's number is one byte: at most 256 trees")
+    small_batches(docs.sparkSession)
+    deepest = prefix_depth(trees, similarity[0] / similarity[1], first_recall)
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.unhex(F.md5(F.coalesce(F.col(text), F.lit("")).cast("binary"))).alias("digest"), F.col(text).alias("text"))
+
+    def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in pieces(batches, "text", 1 << 18):
+            values, index = shingles(*utf8(batch.column(2)), width=width)
+            told = iter(trie_paths(values, index, trees, deepest))
+            paths = [next(told).tobytes() if has else None for has in np.diff(index) > 0]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(paths, pa.binary())], names=["doc_id", "digest", "paths"])
+
+    sketched = materialise(rows.mapInArrow(sketch, "doc_id long, digest binary, paths binary"), "sketch")
+    texts = materialise(
+        sketched.groupBy("digest").agg(F.min("doc_id").alias("text_id"), F.count(F.lit(1)).alias("copies"), F.first("paths").alias("paths")).select(F.monotonically_increasing_id().alias("vertex"), "*"), "texts"
+    )
+    found, _ = forest_links(rows, texts, trees, recall, first_recall, similarity, width, block)
     links = found.groupBy("vertex").agg(F.sum("docs").alias("docs"), F.sum("texts").alias("texts"))
     classes = connected(found.where("vertex <> root").select(F.col("vertex").alias("a"), F.col("root").alias("b")))
     told = texts.select("vertex", "digest", "text_id", "copies").join(links, "vertex", "left").join(classes, "vertex", "left").withColumn("component", F.coalesce("component", "vertex"))
