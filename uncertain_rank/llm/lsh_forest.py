@@ -11,9 +11,9 @@ verified, and the similarities of the links found tell how many more links these
 prefixes must have missed: a link of similarity s shares a prefix of d min-hashes in
 some of t tries with probability p = 1 - (1 - s^d)^t, so each one found stands for
 (1 - p) / p that were not; one further link at the threshold is always assumed.
-While that is more than 1 - ``recall`` of the linked texts, prefixes are shortened by
-one min-hash in all tries, which adds ties, and groups that grew are verified anew.
-At ``shallowest`` even links at the threshold are found with the target probability.
+While that is more than 1 - ``recall`` of the linked texts, prefixes are shortened in
+all tries to the length at which the links found so far would make it less, which
+adds ties; groups that grew are verified anew, and the estimate is made again.  At ``shallowest`` even links at the threshold are found with the target probability.
 
 Ties are closed to groups, and each group's texts are compared by counting common
 shingles (as 64-bit hashes of their words), in blocks of at most ``block`` texts
@@ -234,8 +234,10 @@ def forest_links(rows: DataFrame, texts: DataFrame, trees: int, recall: float, f
     ties = trie_ties(placed, shallowest, length)
 
     groups = links = sizes = None
-    for level, depth in enumerate(depths):
-        new = ties.where(F.col("depth") >= depth) if groups is None else ties.where(F.col("depth") == depth)
+    level, before = 0, deepest + 1
+    while True:
+        depth = depths[level]
+        new = ties.where((F.col("depth") >= depth) & (F.col("depth") < before))
         edges = new.select("a", "b")
         if groups is not None:
             edges = edges.unionByName(groups.where("vertex <> component").select(F.col("vertex").alias("a"), F.col("component").alias("b")))
@@ -250,9 +252,12 @@ def forest_links(rows: DataFrame, texts: DataFrame, trees: int, recall: float, f
                 kept = links.join(grown.hint("merge"), ["component", "size"], "left_semi")
                 links = materialise(kept.unionByName(verify(rows, changed, texts, similarity, width, block, trees, depths)), "links")
             sizes = grown
-        linked, missed = links.agg(F.count_distinct("vertex"), F.coalesce(F.sum(F.col("missed")[level]), F.lit(0.0))).first()
-        if missed + missed_links(threshold, trees, depth) <= (1 - recall) * linked:
+        linked, *missed = links.agg(F.count_distinct("vertex"), *[F.coalesce(F.sum(F.col("missed")[i]), F.lit(0.0)).alias(f"missed_{i}") for i in range(len(depths))]).first()
+        enough = [i for i, d in enumerate(depths) if missed[i] + missed_links(threshold, trees, d) <= (1 - recall) * linked]
+        wanted = min([*enough, len(depths) - 1])
+        if wanted <= level:
             break
+        level, before = wanted, depth
     return links, depth
 
 
