@@ -1,8 +1,9 @@
 """Connected components of a graph of any size, by alternating star steps.
 
 Each round hangs every vertex's neighbours on its least neighbour; the edges
-become stars in about log(longest path) rounds.  Edges are never gathered: each
-round is two joins on least neighbours, written to the shared folder.
+become stars in about log(longest path) rounds, none where they are stars at
+first.  Edges are never gathered: each round is two joins on least neighbours,
+written to the shared folder.
 """
 
 from __future__ import annotations
@@ -26,16 +27,20 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return down.join(least.hint("merge"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b")))
 
 
+def _all_stars(edges: DataFrame) -> bool:
+    """Whether each vertex hangs on one lesser vertex that hangs on none, in edges (a, b) with b < a, each once."""
+    ends = edges.select(F.explode(F.array(F.struct(F.col("a").alias("vertex"), F.lit(1).alias("hangs")), F.struct(F.col("b").alias("vertex"), F.lit(0).alias("hangs")))).alias("end"))
+    seen = ends.groupBy("end.vertex").agg(F.sum("end.hangs").alias("hangs"), F.count(F.lit(1)).alias("n"))
+    return seen.where((F.col("hangs") > 1) | ((F.col("hangs") == 1) & (F.col("n") > 1))).isEmpty()
+
+
 def connected(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """``edges``: a, b (long, different). vertex, component: the least vertex of each component, for all vertices with an edge."""
-    state = materialise(edges.select("a", "b").distinct(), "edges")
-    mark = None
+    state = materialise(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     for _ in range(max_rounds):
-        state = materialise(_small_star(_large_star(state).distinct()).distinct(), "edges")
-        now = state.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s")).first()
-        if now == mark:
+        if _all_stars(state):
             break
-        mark = now
+        state = materialise(_small_star(_large_star(state).distinct()).distinct(), "edges")
     else:
         raise RuntimeError("components did not settle")
     return state.select(F.col("a").alias("vertex"), F.col("b").alias("component")).unionByName(state.select(F.col("b").alias("vertex"), F.col("b").alias("component")).distinct())

@@ -2,9 +2,11 @@
 
 Each of ``trees`` tries holds every different text under a path of min-hashes (16
 bits each).  A trie is its paths in sorted order: they are dealt by range, sorted,
-and each is compared with the one before it, so that the length of the prefix they
-share (the *depth* of their tie) describes every node of the trie.  No node is ever
-gathered; a node of a third of all texts is spread over many tasks.
+and each is compared with the one before it: the prefix they share is the smallest
+node that holds both, and the path is tied to that node's first one, with the
+prefix's length as the *depth* of the tie.  So ties of a depth and beyond join
+exactly what that depth's nodes hold, and as near stars, which close in few rounds.
+No node is ever gathered; one of a third of all texts is spread over many tasks.
 
 Candidates are first the texts tied at the longest prefixes, ``deepest``.  They are
 verified, and the similarities of the links found tell how many more links these
@@ -13,7 +15,8 @@ some of t tries with probability p = 1 - (1 - s^d)^t, so each one found stands f
 (1 - p) / p that were not; one further link at the threshold is always assumed.
 While that is more than 1 - ``recall`` of the linked texts, prefixes are shortened in
 all tries to the length at which the links found so far would make it less, which
-adds ties; groups that grew are verified anew, and the estimate is made again.  At ``shallowest`` even links at the threshold are found with the target probability.
+adds ties; groups that grew are verified anew, and the estimate is made again.  At
+``shallowest`` even links at the threshold are found with the target probability.
 
 Ties are closed to groups, and each group's texts are compared by counting common
 shingles (as 64-bit hashes of their words), in blocks of at most ``block`` texts
@@ -70,7 +73,7 @@ def trie_paths(values: np.ndarray, index: np.ndarray, trees: int, depth: int, se
 
 
 def neighbours(shallowest: int, width: int):
-    """Of sorted paths of ``width`` bytes: ties (a, b, depth) of each path with the one before it, and the first and last path of the task (b is null)."""
+    """Of sorted paths of ``width`` bytes: ties (a, b, depth) of each path with the first one of the smallest node that it shares with the path before it, and the first and last path of the task (b is null)."""
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["a", "b", "depth", "path"]
@@ -79,6 +82,7 @@ def neighbours(shallowest: int, width: int):
             return pa.RecordBatch.from_arrays([pa.array([vertex], pa.int64()), pa.array([None], pa.int64()), pa.array([None], pa.int32()), pa.array([path.tobytes()], pa.binary())], names=names)
 
         path, vertex = None, 0
+        first: dict[int, int] = {}  # of the node of each depth that the last path is in
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -87,13 +91,18 @@ def neighbours(shallowest: int, width: int):
             vertices = batch.column(1).to_numpy()
             if path is None:
                 yield end(paths[0], int(vertices[0]))
-                path, vertex = ~paths[0], 0  # agrees with no path
+                path = ~paths[0]  # agrees with no path
             same = paths == np.concatenate([path[None], paths[:-1]])
             depth = (np.where(same.all(1), width, np.argmin(same, 1)) - 1) // 2
-            before = np.concatenate([[vertex], vertices[:-1]])
+            other = vertices.copy()
+            for d in range(shallowest, (width - 1) // 2 + 1):
+                opened = np.maximum.accumulate(np.where(depth < d, np.arange(len(depth)), -1))
+                opener = np.where(opened >= 0, vertices[opened], first.get(d, 0))
+                other = np.where(depth == d, opener, other)
+                first[d] = int(opener[-1])
             at = np.flatnonzero(depth >= shallowest)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.minimum(vertices, before)[at]), pa.array(np.maximum(vertices, before)[at]), pa.array(depth[at].astype(np.int32)), pa.nulls(len(at), pa.binary())], names=names
+                [pa.array(np.minimum(vertices, other)[at]), pa.array(np.maximum(vertices, other)[at]), pa.array(depth[at].astype(np.int32)), pa.nulls(len(at), pa.binary())], names=names
             )
             path, vertex = paths[-1].copy(), int(vertices[-1])
         if path is not None:
@@ -103,7 +112,7 @@ def neighbours(shallowest: int, width: int):
 
 
 def trie_ties(placed: DataFrame, shallowest: int, width: int) -> DataFrame:
-    """a, b, depth: neighbours in the sorted tries ``placed`` (path, vertex), with the longest prefix that they share in any."""
+    """a, b, depth: ties of the sorted tries ``placed`` (path, vertex), with the longest prefix that they share in any."""
     shape, compare = "a long, b long, depth int, path binary", neighbours(shallowest, width)
     forest = materialise(placed.repartitionByRange("path", "vertex").sortWithinPartitions("path", "vertex").mapInArrow(compare, shape), "forest")
     # Two rows a task: neighbours among them join what the tasks hold.
@@ -242,7 +251,7 @@ def forest_links(rows: DataFrame, texts: DataFrame, trees: int, recall: float, f
         if groups is not None:
             edges = edges.unionByName(groups.where("vertex <> component").select(F.col("vertex").alias("a"), F.col("component").alias("b")))
         if groups is None or not new.isEmpty():
-            members = materialise(connected(edges), "members")
+            members = connected(edges)
             grown = materialise(members.groupBy("component").agg(F.count(F.lit(1)).alias("size")), "sizes")
             groups = materialise(members.join(grown.hint("merge"), "component"), "groups")
             if sizes is None:
