@@ -11,20 +11,23 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from uncertain_rank.llm.scale import materialise
+from uncertain_rank.llm.scale import discard, materialise
 
 
-def _large_star(edges: DataFrame) -> DataFrame:
+def _round(edges: DataFrame) -> DataFrame:
+    """A large star and a small star step; ``edges`` and what lies between are deleted."""
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     # Written first, so that the join deals both sides out anew and can split a vertex with very many neighbours.
-    least = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), "least").hint("merge")
-    return both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
-
-
-def _small_star(edges: DataFrame) -> DataFrame:
-    down = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    least = materialise(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), "least")
+    large = both.where("b > a").join(least.hint("merge"), "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
+    large = materialise(large.distinct(), "large")
+    discard(edges, least)
+    down = large.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     least = materialise(down.groupBy("a").agg(F.min("b").alias("m")), "least")
-    return down.join(least.hint("merge"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b")))
+    small = down.join(least.hint("merge"), "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b")))
+    small = materialise(small.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+    discard(large, least)
+    return small
 
 
 def _all_stars(edges: DataFrame) -> bool:
@@ -40,7 +43,7 @@ def connected(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for _ in range(max_rounds):
         if _all_stars(state):
             break
-        state = materialise(_small_star(_large_star(state).distinct()).distinct(), "edges")
+        state = _round(state)
     else:
         raise RuntimeError("components did not settle")
     return state.select(F.col("a").alias("vertex"), F.col("b").alias("component")).unionByName(state.select(F.col("b").alias("vertex"), F.col("b").alias("component")).distinct())

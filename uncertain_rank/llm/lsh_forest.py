@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from uncertain_rank.llm.components import connected
-from uncertain_rank.llm.scale import materialise, small_batches
+from uncertain_rank.llm.scale import discard, materialise, small_batches
 from uncertain_rank.llm.textbytes import distinct, mix64, pieces, shingles, utf8
 
 _U = np.uint64
@@ -229,7 +229,9 @@ def verify(rows: DataFrame, groups: DataFrame, texts: DataFrame, similarity: tup
         if done:
             yield told()
 
-    return materialise(dealt.mapInArrow(compare, "component long, size long, vertex long, root long, docs long, texts long, missed array<double>"), "links")
+    links = materialise(dealt.mapInArrow(compare, "component long, size long, vertex long, root long, docs long, texts long, missed array<double>"), "links")
+    discard(wanted)
+    return links
 
 
 def forest_links(rows: DataFrame, texts: DataFrame, trees: int, recall: float, first_recall: float, similarity: tuple[int, int], width: int, block: int) -> tuple[DataFrame, int]:
