@@ -59,3 +59,10 @@ def test_the_scan_leaves_out_only_samples_of_probability_0(crowd):
     assert 2 * evaluate.mass_above(3) <= kept < 2200
     got = {(r.object_id, r.m): r.pr for r in evaluate.scan(scored, 3).collect()}
     assert len(got) == 3300 and all(abs(got[i, m + 1] - v) < 1e-12 for (i, m), v in np.ndenumerate(brute(x, 3)))
+
+
+def test_the_linear_scan_takes_more_than_3000_objects(spark):
+    rows = spark.range(3100).select(F.col("id").alias("object_id"), F.array(F.col("id") / 3100.0).alias("center"), F.lit(0.0).alias("radius"))
+    db = views.Database(rows, 1, lambda r: r.select("object_id", F.lit(1).alias("sample_no"), F.col("center").alias("pos"), F.lit(1.0).alias("mass")))
+    got = [tuple(r) for r in rank_winners(db, prefs.from_rows(spark, [(1, [1.0], 3)]), "linear").orderBy("m").collect()]
+    assert got == [(1, 1, 3099, 1.0), (1, 2, 3098, 1.0), (1, 3, 3097, 1.0)]
