@@ -6,9 +6,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from uncertain_rank.operators import evaluate, prefs, spatial
+from uncertain_rank.operators import baselines, evaluate, prefs, spatial
 from uncertain_rank.plans.engine import rank_winners
 from uncertain_rank.plans.options import AUTO
+from uncertain_rank.queries import methods
 from uncertain_rank.sources import views
 
 
@@ -66,3 +67,13 @@ def test_the_linear_scan_takes_more_than_3000_objects(spark):
     db = views.Database(rows, 1, lambda r: r.select("object_id", F.lit(1).alias("sample_no"), F.col("center").alias("pos"), F.lit(1.0).alias("mass")))
     got = [tuple(r) for r in rank_winners(db, prefs.from_rows(spark, [(1, [1.0], 3)]), "linear").orderBy("m").collect()]
     assert got == [(1, 1, 3099, 1.0), (1, 2, 3098, 1.0), (1, 3, 3097, 1.0)]
+
+
+def test_rank_probability_makes_no_pairs(spark, small, monkeypatch):
+    db, p = views.supplier(spark, small), prefs.generate(spark, 3, 3, 4)
+    packed = evaluate.packed_scores(db.samples(), p, d=3)
+    objects = packed.select("query_id", "object_id")
+    want = {(r.query_id, r.object_id, r.m): r.pr for r in evaluate.refine(objects, baselines.all_pairs(objects), packed, 4).withColumn("pr", F.round("pr", 6)).collect()}
+    monkeypatch.setattr(baselines, "all_pairs", lambda objects: pytest.fail("every object with every other"))
+    got = methods.QUERIES["rank_probability"](spark, small)
+    assert got.columns == ["query_id", "object_id", "m", "pr"] and {(r.query_id, r.object_id, r.m): r.pr for r in got.collect()} == want
