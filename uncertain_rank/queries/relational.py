@@ -368,8 +368,8 @@ def op_sink_roundtrip(spark, sf_dir):
 
 @_query()
 def op_generated_source(spark, sf_dir):
-    files.register(spark)
-    return spark.read.format("uncertain_gen").option("rows", 1000).load()
+    """The generator's object of every customer."""
+    return files.generated(table(spark, sf_dir, "customer").select("c_custkey"))
 
 
 @_query("SELECT count(*) AS n, count(*) FILTER (WHERE o_totalprice IS NULL) AS missing, min(o_totalprice) AS lo, max(o_totalprice) AS hi FROM orders")

@@ -4,10 +4,13 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from uncertain_rank.plans.shared import spread
+
 REGION_SCHEMA = "object_id long, center array<double>, radius double"
 FLAT_PREFS = "query_id int, weights string, k int"
 
@@ -30,6 +33,27 @@ def read_prefs(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.schema(FLAT_PREFS).option("header", True).csv(path).withColumn("weights", F.split("weights", ";").cast("array<double>"))
 
 
+def _ball(seed: int, key: int, d: int, rmax: float) -> tuple[list[float], float]:
+    """Centre and radius of an object of the generator: a number's ball is the same in every run and source."""
+    import numpy as np
+
+    draws = np.random.default_rng((seed, key % 2**64)).random(d + 1).tolist()
+    return draws[:d], draws[d] * rmax
+
+
+def generated(keys: DataFrame, d: int = 3, rmax: float = 0.03, seed: int = 1) -> DataFrame:
+    """The generator's object of each key, the one column of ``keys``, whatever table it comes from; a null key has none."""
+
+    def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column(0).to_pylist()
+            balls = [(None, None) if i is None else _ball(seed, i, d, rmax) for i in ids]
+            yield pa.record_batch([pa.array(ids, pa.int64()), pa.array([c for c, _ in balls], pa.list_(pa.float64())), pa.array([r for _, r in balls], pa.float64())], ["object_id", "center", "radius"])
+
+    name = keys.columns[0]
+    return spread(keys.select(F.col(name).cast("long")), name).mapInArrow(made, REGION_SCHEMA)
+
+
 class _Span(InputPartition):
     def __init__(self, first: int, stop: int):
         self.first, self.stop = first, stop
@@ -59,11 +83,8 @@ class _GeneratedReader(DataSourceReader):
         return [_Span(a, min(a + size, self.rows)) for a in range(0, self.rows, size)]
 
     def read(self, partition: InputPartition) -> Iterator[tuple]:
-        import numpy as np
-
         for i in range(partition.first, partition.stop):
-            draws = np.random.default_rng((self.seed, i)).random(self.d + 1)
-            yield i, [float(x) for x in draws[: self.d]], float(draws[self.d] * self.rmax)
+            yield i, *_ball(self.seed, i, self.d, self.rmax)
 
 
 def register(spark: SparkSession) -> None:
