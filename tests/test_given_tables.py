@@ -1,9 +1,10 @@
 """Queries that once made their own data work on the given tables."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from uncertain_rank.queries import relational
+from uncertain_rank.queries import methods, relational
 from uncertain_rank.sources import files, views
 
 
@@ -27,3 +28,21 @@ def test_generated_objects_are_those_of_the_source_for_each_customer(spark, made
     assert len(got) == 150 and all(source[r.object_id] == (r.center, r.radius) for r in got)
     odd = spark.createDataFrame([(-3,), (None,)], "key int")
     assert sorted((r.object_id is None, r.center is None) for r in files.generated(odd).collect()) == [(False, False), (True, True)]
+
+
+def weights_of(spark, folder: str, d: int) -> dict[int, np.ndarray]:
+    rows = views.customer_preferences(spark, folder, d).collect()
+    return {r.query_id: np.array(r.weights) for r in rows}
+
+
+def steps(w: np.ndarray, l: int) -> tuple:  # noqa: E741
+    return tuple(np.round(np.maximum(np.floor(w * l + 0.5), 1) / l, 6).tolist())
+
+
+def test_preset_budget_counts_every_customer(spark, made):
+    uses = {}
+    for w in weights_of(spark, made, 2).values():
+        uses[steps(w, 5)] = uses.get(steps(w, 5), 0) + 1
+    want = sorted(((-n, v) for v, n in uses.items()))[:8]
+    assert sum(uses.values()) == 700
+    assert sorted((-r.uses, (r.v1, r.v2)) for r in methods.QUERIES["preset_budget"](spark, made).collect()) == want
