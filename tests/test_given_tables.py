@@ -46,3 +46,13 @@ def test_preset_budget_counts_every_customer(spark, made):
     want = sorted(((-n, v) for v, n in uses.items()))[:8]
     assert sum(uses.values()) == 700
     assert sorted((-r.uses, (r.v1, r.v2)) for r in methods.QUERIES["preset_budget"](spark, made).collect()) == want
+
+
+def test_preset_by_angle_answers_every_customer(spark, made):
+    grid = np.array([((i // 25 % 5 + 1) / 5, (i // 5 % 5 + 1) / 5, (i % 5 + 1) / 5) for i in range(125)])
+    got = {r.query_id: (r.preset_id, r.cosine) for r in methods.QUERIES["preset_by_angle"](spark, made).collect()}
+    want = weights_of(spark, made, 3)
+    assert got.keys() == want.keys()
+    for q, w in want.items():
+        cosines = np.round(grid @ w / (np.linalg.norm(grid, axis=1) * np.linalg.norm(w)), 11)
+        assert got[q][0] == cosines.argmax() and abs(got[q][1] - cosines.max()) < 1e-6
