@@ -56,3 +56,8 @@ def test_preset_by_angle_answers_every_customer(spark, made):
     for q, w in want.items():
         cosines = np.round(grid @ w / (np.linalg.norm(grid, axis=1) * np.linalg.norm(w)), 11)
         assert got[q][0] == cosines.argmax() and abs(got[q][1] - cosines.max()) < 1e-6
+
+
+def test_preset_choice_answers_every_customer(spark, made):
+    got = {r.query_id: (r.v1, r.v2, r.v3) for r in methods.QUERIES["preset_choice"](spark, made).collect()}
+    assert got == {q: steps(w, 10) for q, w in weights_of(spark, made, 3).items()}
