@@ -61,3 +61,12 @@ def test_preset_by_angle_answers_every_customer(spark, made):
 def test_preset_choice_answers_every_customer(spark, made):
     got = {r.query_id: (r.v1, r.v2, r.v3) for r in methods.QUERIES["preset_choice"](spark, made).collect()}
     assert got == {q: steps(w, 10) for q, w in weights_of(spark, made, 3).items()}
+
+
+def test_preset_grid_is_whole_and_counts_every_customer(spark, made):
+    uses = {}
+    for w in weights_of(spark, made, 3).values():
+        uses[steps(w, 5)] = uses.get(steps(w, 5), 0) + 1
+    rows = methods.QUERIES["preset_grid"](spark, made).collect()
+    assert sorted(r.preset_id for r in rows) == list(range(125)) and sum(r.uses for r in rows) == 700
+    assert all(r.uses == uses.get((r.v1, r.v2, r.v3), 0) for r in rows)
