@@ -70,3 +70,10 @@ def test_preset_grid_is_whole_and_counts_every_customer(spark, made):
     rows = methods.QUERIES["preset_grid"](spark, made).collect()
     assert sorted(r.preset_id for r in rows) == list(range(125)) and sum(r.uses for r in rows) == 700
     assert all(r.uses == uses.get((r.v1, r.v2, r.v3), 0) for r in rows)
+
+
+def test_scan_costs_are_those_of_the_orders_there_are(spark, made):
+    """25,000 orders at even keys: half as many as each size up to 50,000."""
+    rows = methods.QUERIES["w8_scan_cost"](spark, made).collect()
+    assert sorted((r.setting, r.d) for r in rows) == sorted([(n, 3) for n in (10_000, 20_000, 30_000, 40_000, 50_000, 100_000)] + [(30_000, d) for d in (2, 4, 5)])
+    assert all(r.n == min(r.setting // 2, 25_000) and r.seconds == pytest.approx(0.00004 * r.n * r.d) for r in rows)
